@@ -35,7 +35,8 @@ def syncmers(text: Column) -> Column:
     """Array of (p, a): place from 0 and hash of each anchor of a text that is not null, in order."""
     inner = F.transform(F.regexp_extract_all(text, F.lit("(?s)(?=(.{%d}))." % S), F.lit(1)), lambda x: F.hash(x))
     at = lambda h, i, k: F.get(h, i + k)
-    edge = lambda h, i: let(F.array_min(F.slice(h, i + 1, WINDOW)), lambda m: (m == F.get(h, i)) | (m == at(h, i, WINDOW - 1)))
+    # plain element reads: slicing out each window and taking its minimum costs twice as much
+    edge = lambda h, i: F.least(F.get(h, i), at(h, i, WINDOW - 1)) <= F.least(*(at(h, i, k) for k in range(1, WINDOW - 1)))
     anchor = lambda h, i: F.struct(i.alias("p"), F.hash(F.get(h, i), at(h, i, S), at(h, i, 2 * S), at(h, i, WINDOW - 1)).alias("a"))
     places = lambda h: F.filter(F.sequence(F.lit(0), F.size(h) - WINDOW), lambda i: edge(h, i))
     found = let(inner, lambda h: F.transform(places(h), lambda i: anchor(h, i)))
