@@ -4,7 +4,7 @@ Characters are folded to 32 classes. For an order k the chance of a character af
 interpolated with that after the shorter context, (count + S * lower) / (context count + S), so contexts that
 training has not seen back off by themselves. The log chance of a URL is a sum of one term for each of its
 substrings of up to ORDER + 1 characters; both models thus become one table from substring to log difference, and
-scoring is one join of substrings with it and one sum a page. The table has at most 32**1 + .. + 32**(ORDER + 1)
+scoring is one join of substrings with it and one sum a page. The table has at most 33**1 + .. + 33**(ORDER + 1)
 rows, the bound of its broadcast. The models learn from the URLs that the rules decide; the cut lies where both
 classes' length-normalised scores are equally many standard deviations away.
 
@@ -21,12 +21,16 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from lexdep.functions.durable import cut
+
 #: Longest context in characters.
 ORDER = 3
 #: Strength of the shorter context.
 STRENGTH = 4.0
 #: Fixed: the 32 classes; digits are one, any character outside is '_'.
 CLASSES = "abcdefghijklmnopqrstuvwxyz0/.-?_"
+#: Ends every folded URL and stands nowhere else, so that no substring with it is a context.
+END = "$"
 
 
 @dataclass(frozen=True)
@@ -68,7 +72,7 @@ def rule_fit(host: Column, path: Column, rules: Sequence[UrlRule]) -> tuple[Colu
 
 def folded(url: Column) -> Column:
     """The URL in the model's classes, with an end mark."""
-    return F.concat(F.regexp_replace(F.regexp_replace(F.lower(F.coalesce(url, F.lit(""))), "[0-9]", "0"), r"[^a-z0/.\-?]", "_"), F.lit("_"))
+    return F.concat(F.regexp_replace(F.regexp_replace(F.lower(F.coalesce(url, F.lit(""))), "[0-9]", "0"), r"[^a-z0/.\-?]", "_"), F.lit(END))
 
 
 def substrings(rows: DataFrame, text: str, order: int) -> DataFrame:
@@ -84,13 +88,11 @@ def ratio_table(training: DataFrame, order: int = ORDER, strength: float = STREN
     training: folded URLs as column text, and boolean good. A substring's value is its own step from the shorter
     context, less the step that its absence would have meant, plus the step that its being a context means.
     """
-    counts = substrings(training, "text", order).groupBy("gram").agg(
-        F.count_if("good").alias("n1"), F.count_if(~F.col("good")).alias("n0"),
-    )
-    size = len(CLASSES)
+    counts = cut(substrings(training, "text", order).groupBy("gram").agg(F.count_if("good").alias("n1"), F.count_if(~F.col("good")).alias("n0")))
+    size = len(CLASSES) + 1
     totals = counts.where(F.length("gram") == 1).agg(F.sum("n1").alias("t1"), F.sum("n0").alias("t0")).first()
     as_context = counts.where(F.length("gram") > 1).groupBy(F.expr("substring(gram, 1, length(gram) - 1)").alias("gram")).agg(F.sum("n1").alias("c1"), F.sum("n0").alias("c0"))
-    known = counts.join(as_context, "gram", "left").na.fill(0, ["c1", "c0"])
+    known = cut(counts.join(as_context, "gram", "left").na.fill(0, ["c1", "c0"]))
 
     level = known.where(F.length("gram") == 1)
     for c in "10":
@@ -107,10 +109,10 @@ def ratio_table(training: DataFrame, order: int = ORDER, strength: float = STREN
             level = level.withColumn(f"p{c}", (F.col(f"n{c}") + strength * F.col(f"q{c}")) / (F.col(f"x{c}") + strength))
         seen = F.log(F.col("p1") / F.col("q1")) - F.log(F.col("p0") / F.col("q0"))
         unseen = F.log(strength / (F.col("x1") + strength)) - F.log(strength / (F.col("x0") + strength))
-        level = level.withColumn("step", seen - unseen).select(*table.columns)
+        level = cut(level.withColumn("step", seen - unseen).select(*table.columns))  # each level stands on the one below twice
         table = table.unionByName(level)
     back_off = F.when((F.col("c1") > 0) | (F.col("c0") > 0), F.log(strength / (F.col("c1") + strength)) - F.log(strength / (F.col("c0") + strength))).otherwise(0.0)
-    return table.select("gram", (F.col("step") + back_off).alias("value"))
+    return cut(table.select("gram", (F.col("step") + back_off).alias("value")))
 
 
 def ratio_scores(urls: DataFrame, table: DataFrame, order: int = ORDER) -> DataFrame:
@@ -129,11 +131,11 @@ def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame
     if not balance["good"] or not balance["bad"]:
         return judged.select("page_id", "host", "path", "rule", F.coalesce("decided", F.lit("allow")).alias("verdict"), F.lit(0.0).alias("score"))
     distinct = judged.groupBy("url").agg(F.first("decided").alias("decided")).withColumn("text", folded(F.col("url")))
-    scores = ratio_scores(distinct.where("url is not null"), ratio_table(training))
+    scores = cut(ratio_scores(distinct.where("url is not null"), ratio_table(training)))
     scored = judged.join(scores, "url", "left").withColumn("score", F.coalesce("score", F.lit(0.0)))
     spread = {r["decided"]: r for r in distinct.join(scores, "url").where("decided is not null").groupBy("decided").agg(F.avg("score").alias("mean"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("sd")).collect()}
     good, bad = spread["allow"], spread["block"]
     width = good["sd"] + bad["sd"]
-    cut = (good["mean"] * bad["sd"] + bad["mean"] * good["sd"]) / width if width else (good["mean"] + bad["mean"]) / 2
-    by_model = F.when(F.col("score") >= F.lit(cut), "allow").otherwise("block")
+    bound = (good["mean"] * bad["sd"] + bad["mean"] * good["sd"]) / width if width else (good["mean"] + bad["mean"]) / 2
+    by_model = F.when(F.col("score") >= F.lit(bound), "allow").otherwise("block")
     return scored.select("page_id", "host", "path", "rule", F.coalesce("decided", by_model).alias("verdict"), "score")
