@@ -131,6 +131,8 @@ def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame
     if not balance["good"] or not balance["bad"]:
         return judged.select("page_id", "host", "path", "rule", F.coalesce("decided", F.lit("allow")).alias("verdict"), F.lit(0.0).alias("score"))
     distinct = judged.groupBy("url").agg(F.first("decided").alias("decided")).withColumn("text", folded(F.col("url")))
+    # URLs are few bytes and much work: spread them, lest small partitions be joined into one
+    distinct = distinct.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "url")
     scores = cut(ratio_scores(distinct.where("url is not null"), ratio_table(training)))
     scored = judged.join(scores, "url", "left").withColumn("score", F.coalesce("score", F.lit(0.0)))
     spread = {r["decided"]: r for r in distinct.join(scores, "url").where("decided is not null").groupBy("decided").agg(F.avg("score").alias("mean"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("sd")).collect()}
