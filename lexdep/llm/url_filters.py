@@ -117,8 +117,9 @@ def ratio_table(training: DataFrame, order: int = ORDER, strength: float = STREN
 
 def ratio_scores(urls: DataFrame, table: DataFrame, order: int = ORDER) -> DataFrame:
     """url and score: the log ratio a character, of each distinct row of urls (columns url, text)."""
-    hits = substrings(urls.select("url", "text"), "text", order).join(F.broadcast(table), "gram")
-    return hits.groupBy("url").agg(F.sum(F.round("value", 9).cast("decimal(28,9)")).cast("double").alias("total"), F.max(F.length("text")).alias("n")).select("url", (F.col("total") / F.col("n")).alias("score"))
+    # an inner join would have Spark test every substring by the conditions that made the table
+    hits = substrings(urls.select("url", "text"), "text", order).join(F.broadcast(table), "gram", "left")
+    return hits.groupBy("url").agg(F.coalesce(F.sum(F.round("value", 9).cast("decimal(28,9)")).cast("double"), F.lit(0.0)).alias("total"), F.max(F.length("text")).alias("n")).select("url", (F.col("total") / F.col("n")).alias("score"))
 
 
 def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame:
@@ -131,8 +132,8 @@ def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame
     if not balance["good"] or not balance["bad"]:
         return judged.select("page_id", "host", "path", "rule", F.coalesce("decided", F.lit("allow")).alias("verdict"), F.lit(0.0).alias("score"))
     distinct = judged.groupBy("url").agg(F.first("decided").alias("decided")).withColumn("text", folded(F.col("url")))
-    # URLs are few bytes and much work: spread them, lest small partitions be joined into one
-    distinct = distinct.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "url")
+    # URLs are few bytes and much work: deal them out anew, lest small partitions be joined into one
+    distinct = distinct.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     scores = cut(ratio_scores(distinct.where("url is not null"), ratio_table(training)))
     scored = judged.join(scores, "url", "left").withColumn("score", F.coalesce("score", F.lit(0.0)))
     spread = {r["decided"]: r for r in distinct.join(scores, "url").where("decided is not null").groupBy("decided").agg(F.avg("score").alias("mean"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("sd")).collect()}
