@@ -162,8 +162,8 @@ def keep_one_of_each(docs: DataFrame) -> DataFrame:
     found = group(cut(fingerprints(docs)))
     chosen = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_chosen")).distinct()
     named = docs.where(docs["doc_id"].isNotNull())
-    kept = named.join(chosen, named["doc_id"] == F.col("_chosen"), "left_semi")
+    kept = named.join(chosen, named["doc_id"] == chosen["_chosen"], "left_semi")
     repeated = found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count()
     if repeated:
         kept = kept.dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where(docs["doc_id"].isNull())) if docs.columns == list(dict.fromkeys(docs.columns)) else kept
+    return kept.union(docs.where(docs["doc_id"].isNull()))
