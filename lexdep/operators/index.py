@@ -45,6 +45,7 @@ class ListIndex:
     buckets: list[Bucket]
     appends: int = 0
     read: dict = field(default_factory=lambda: {"buckets": 0, "rows": 0})
+    read_cache: dict = field(default_factory=dict)  # touched buckets of a batch of inserts, by the batch's identity
 
     def _position(self, value: tuple) -> int:
         return max(0, bisect_right([comparable(b.low) for b in self.buckets], comparable(value)) - 1)
@@ -114,12 +115,24 @@ def numbered(index: ListIndex, df: DataFrame) -> DataFrame:
 
 
 def append(index: ListIndex, delta: DataFrame) -> ListIndex:
-    """Adds the inserts to their buckets."""
-    spark = delta.sparkSession
+    """Adds the inserts to their buckets; the directory follows from the inserts alone."""
     placed = numbered(index, delta.select(*index.columns))
-    placed.repartition("_bucket").write.mode("append").partitionBy("_bucket").parquet(index.path)
+    if not index.buckets:
+        placed.write.mode("append").partitionBy("_bucket").parquet(index.path)
+        index.buckets = _directory(delta.sparkSession, index.path, index.attrs)
+        return index
+    placed = placed.persist()
+    try:
+        placed.repartition("_bucket").write.mode("append").partitionBy("_bucket").parquet(index.path)
+        added = placed.groupBy("_bucket").agg(F.min(key(index.attrs)).alias("low"), F.max(key(index.attrs)).alias("high"), F.count(F.lit(1)).alias("n")).collect()
+    finally:
+        placed.unpersist()
+    held = {b.number: b for b in index.buckets}
+    for r in added:
+        b = held[r["_bucket"]]
+        b.low, b.high, b.rows = min(b.low, tuple(r["low"]), key=comparable), max(b.high, tuple(r["high"]), key=comparable), b.rows + r["n"]
     index.appends += 1
-    index.buckets = _directory(spark, index.path, index.attrs)
+    index.read_cache.clear()
     return index
 
 
@@ -136,9 +149,12 @@ def pick(indexes: Sequence[ListIndex], lhs: Attrs) -> ListIndex | None:
 
 def touched_buckets(index: ListIndex, delta: DataFrame) -> list[int]:
     """Bucket numbers near the inserts' keys; only bucket numbers reach the driver, at most one a bucket."""
+    if id(delta) in index.read_cache:
+        return index.read_cache[id(delta)][1]
     own = {r[0] for r in numbered(index, delta.select(*index.attrs)).select("_bucket").distinct().collect()}
     near = {i + d for i, b in enumerate(index.buckets) if b.number in own for d in (-1, 0, 1)}
-    return [index.buckets[i].number for i in sorted(near) if 0 <= i < len(index.buckets)]
+    index.read_cache[id(delta)] = (delta, [index.buckets[i].number for i in sorted(near) if 0 <= i < len(index.buckets)])
+    return index.read_cache[id(delta)][1]
 
 
 def fetch_local(spark: SparkSession, index: ListIndex, delta: DataFrame, columns: Sequence[str]) -> DataFrame:
@@ -146,6 +162,8 @@ def fetch_local(spark: SparkSession, index: ListIndex, delta: DataFrame, columns
     wanted = touched_buckets(index, delta)
     index.read["buckets"] += len(wanted)
     index.read["rows"] += sum(b.rows for b in index.buckets if b.number in set(wanted))
+    if len(wanted) == len(index.buckets):
+        return spark.read.parquet(index.path).select(*columns)
     return spark.read.parquet(index.path).where(F.col("_bucket").isin(wanted) if wanted else F.lit(False)).select(*columns)
 
 

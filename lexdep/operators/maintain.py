@@ -69,12 +69,17 @@ def check_delta(base: DataFrame, delta: DataFrame, attrs: Sequence[str]) -> None
 def local_rows(sess: Session, delta: DataFrame, lhs: Attrs, columns: Sequence[str]) -> DataFrame:
     """Local data of the inserts for one left side, with the inserts; _new marks these. Without an index, all of the base."""
     chosen = ix.pick(sess.indexes, lhs)
-    with sess.metrics.phase("local_fetch"):
-        base = ix.fetch_local(sess.base.sparkSession, chosen, delta, columns) if chosen else sess.rows().select(*columns)
+    base = ix.fetch_local(sess.base.sparkSession, chosen, delta, columns) if chosen else sess.rows().select(*columns)
     sess.metrics.add("indexed_fetches" if chosen else "base_scans")
     return base.withColumn("_new", F.lit(False)).unionByName(delta.select(*columns).withColumn("_new", F.lit(True)))
 
 
+def locate(sess: Session, delta: DataFrame) -> None:
+    """Looks the inserts up in all indexes at once; later fetches for the same batch reuse the answers."""
+    with sess.metrics.phase("local_fetch"), ThreadPoolExecutor(PARALLEL_JOBS) as pool:
+        list(pool.map(lambda index: ix.touched_buckets(index, delta), sess.indexes))
+
+
 def delta_validate(sess: Session, delta: DataFrame, ods: Iterable[OrderDep]) -> dict[OrderDep, Verdict]:
     """Verdicts on base and inserts of dependencies that hold on the base, from local data alone.
 
@@ -126,6 +131,7 @@ def maintain_ods(sess: Session, delta: DataFrame, closure: str = "closed", minim
 
 
 def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, max_candidates, m) -> list[Change]:
+    locate(sess, delta)
     verdicts = delta_validate(sess, delta, sess.sigma)
     broken = {od: v for od, v in verdicts.items() if not v.is_valid}
     kept = set(sess.sigma) - set(broken)
@@ -196,7 +202,8 @@ def apply_delta(sess: Session, changes: Iterable[Change], delta: DataFrame, batc
     sess.sigma = (sess.sigma - {c.od for c in changes if c.sign == "-"}) | {c.od for c in changes if c.sign == "+"}
     with sess.metrics.phase("index_update"):
         rows = normalised(delta, sess.attrs, sess.nulls)
-        sess.indexes = [ix.append(index, rows) for index in sess.indexes]
+        with ThreadPoolExecutor(PARALLEL_JOBS) as pool:
+            sess.indexes = list(pool.map(lambda index: ix.append(index, rows), sess.indexes))
     sess.base = sess.base.select(*sess.attrs).unionByName(delta.select(*sess.attrs))
     sess.version += 1
     if batch_id is not None:
