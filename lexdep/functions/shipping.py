@@ -17,9 +17,13 @@ def ship(spark: SparkSession) -> None:
     context = spark.sparkContext
     if getattr(context, "_lexdep_shipped", None) == context.applicationId:
         return
-    target = os.path.join(tempfile.mkdtemp(prefix="lexdep-"), f"{PACKAGE.name}.zip")
+    context._lexdep_shipped = context.applicationId
+    if str(PACKAGE.parent) in os.environ.get("PYTHONPATH", "").split(os.pathsep) or "site-packages" in PACKAGE.parts:
+        return  # the workers have it
+    shared = (spark.conf.get("spark.checkpoint.dir", None) or "").removeprefix("file://")
+    folder = tempfile.mkdtemp(prefix="lexdep-", dir=shared if shared.startswith("/") and os.path.isdir(shared) else None)
+    target = os.path.join(folder, f"{PACKAGE.name}.zip")  # executors fetch it from the driver, wherever it lies
     with zipfile.ZipFile(target, "w", zipfile.ZIP_DEFLATED) as archive:
         for source in sorted(PACKAGE.rglob("*.py")):
             archive.write(source, source.relative_to(PACKAGE.parent))
     context.addPyFile(target)
-    context._lexdep_shipped = context.applicationId

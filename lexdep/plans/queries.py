@@ -322,3 +322,53 @@ query("tumbling_events", "select time_bucket(interval 1 hour, ts) as start, time
 query("sliding_events", "select start, start + interval 2 hour as stop, count(*)::bigint as n_rows, count(*) filter (value > 50)::bigint as n_flagged from (select value, unnest([time_bucket(interval 1 hour, ts), time_bucket(interval 1 hour, ts) - interval 1 hour]) as start from events) group by 1, 2")(lambda spark, sf: monitors.window_violations(read_table(spark, sf, "events").withColumn("flag", F.col("value") > 50), "ts", "flag", "2 hours", "1 hour"))
 query("sessions_events", "with s as (select user_id, ts, coalesce(ts > lag(ts) over (partition by user_id order by ts) + interval 30 minute, true)::int as fresh from events), g as (select user_id, ts, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as g from s) select user_id, min(ts) as start, max(ts) + interval 30 minute as stop, count(*)::bigint as n_rows from g group by user_id, g")(lambda spark, sf: monitors.session_activity(read_table(spark, sf, "events"), "ts", "user_id", "30 minutes"))
 query("late_events", "select event_id from events where ts < (select min(ts) + interval 1 day from events)")(lambda spark, sf: monitors.late_split(events := read_table(spark, sf, "events"), "ts", events.agg(F.min("ts") + F.expr("interval 1 day")).first()[0])[1].select("event_id"))
+
+
+# More of what users of the methods need: as-of and range lookups, pairs, formats, functions.
+def _asof_sql(near: str) -> str:
+    return f"with b as ({P.base_sql('orders_cal')}), d as ({P.delta_sql('orders_cal')}) select k.o_orderdate, (select {near.format('b.o_orderdate')} from b where b.o_orderdate {'<' if 'max' in near else '>'} k.o_orderdate) as found from (select distinct o_orderdate from d) k"
+
+
+def _asof(part: str) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        found = local_data.local_data(P.split_base(spark, sf, "orders_cal"), P.split_delta(spark, sf, "orders_cal"), ("o_orderdate",), ("o_orderkey",))
+        return found.select("o_orderdate", F.col(f"{part}.k.k0").alias("found"))
+
+    return run
+
+
+query("asof_prev_orders", _asof_sql("max({})"))(_asof("low"))
+query("asof_next_orders", _asof_sql("min({})"))(_asof("high"))
+
+
+@query("bucket_of_key", f"select o_orderkey, true as inside from ({P.delta_sql('orders_cal')})")
+def bucket_of_key(spark: SparkSession, sf: str) -> DataFrame:
+    """Every insert's bucket is the last one that begins at or before its key."""
+    built = index.build(P.split_base(spark, sf, "orders_cal").select("o_orderkey"), ("o_orderkey",), ("o_orderkey",), ensure_checkpoint_dir(spark), 1_000)
+    bounds = spark.createDataFrame([(b.number, b.low[0], nxt.low[0] if nxt else None) for b, nxt in zip(built.buckets, [*built.buckets[1:], None], strict=True)], "_bucket int, low long, next long")
+    placed = index.numbered(built, P.split_delta(spark, sf, "orders_cal").select("o_orderkey"))
+    first = built.buckets[0].low[0]
+    return placed.join(F.broadcast(bounds), "_bucket").select("o_orderkey", (((F.col("o_orderkey") >= F.col("low")) | (F.col("o_orderkey") < first)) & (F.col("next").isNull() | (F.col("o_orderkey") < F.col("next")))).alias("inside"))
+
+
+query("events_in_windows", "select e.event_id, w.event_id as opened_by from events e join (select event_id, user_id, ts from events where event_id % 50 = 0) w on e.user_id = w.user_id and e.ts >= w.ts and e.ts < w.ts + interval 2 hour")(
+    lambda spark, sf: (e := read_table(spark, sf, "events").withColumn("slot", F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / 7200)))
+    .join(e.where("event_id % 50 = 0").select(F.col("event_id").alias("opened_by"), F.col("user_id"), F.col("ts").alias("opened"), F.explode(F.array(F.col("slot"), F.col("slot") + 1)).alias("slot")), ["user_id", "slot"])
+    .where("ts >= opened and ts < opened + interval 2 hours").select("event_id", "opened_by")
+)
+query("attr_pairs", "select a.r_name as a, b.r_name as b from region a join region b on a.r_name < b.r_name")(lambda spark, sf: (r := read_table(spark, sf, "region").select(F.col("r_name").alias("a"))).join(F.broadcast(r.withColumnRenamed("a", "b")), F.col("a") < F.col("b")))
+query("fn_date", "select o_orderkey, date_trunc('month', o_orderdate)::timestamp as month_start, date_diff('day', timestamp '1995-01-01', o_orderdate)::int as days, strftime(o_orderdate, '%Y-%m') as label from orders")(lambda spark, sf: read_table(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("month_start"), F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")).alias("days"), F.date_format("o_orderdate", "yyyy-MM").alias("label")))
+query("fn_math", "select p_partkey, floor(p_retailprice / 7)::bigint as f, ((p_partkey % 5) + 5) % 5 as m, abs(p_size - 25)::int as d, round(ln(p_size + 1.0::double), 6) as l from part")(lambda spark, sf: read_table(spark, sf, "part").select("p_partkey", F.floor(F.col("p_retailprice") / 7).alias("f"), F.pmod("p_partkey", F.lit(5)).alias("m"), F.abs(F.col("p_size") - 25).alias("d"), F.round(F.log(F.col("p_size") + 1.0), 6).alias("l")))
+query("fn_map", "select event_id, 1 as n_keys, 'k' as first_key from events")(lambda spark, sf: read_table(spark, sf, "events").withColumn("m", F.from_json("props", "map<string,int>")).select("event_id", F.size(F.map_keys("m")).alias("n_keys"), F.map_keys("m")[0].alias("first_key")))
+for _fmt in ("csv", "json", "orc"):
+
+    @query(f"roundtrip_{_fmt}", "select o_orderkey, o_orderdate, o_totalprice, o_orderstatus from orders")
+    def roundtrip(spark: SparkSession, sf: str, fmt: str = _fmt) -> DataFrame:
+        import uuid
+
+        from lexdep.sources.tables import read_delta_files
+
+        rows = read_table(spark, sf, "orders").select("o_orderkey", "o_orderdate", "o_totalprice", "o_orderstatus")
+        path = f"{ensure_checkpoint_dir(spark)}/roundtrip-{uuid.uuid4().hex}"
+        rows.write.option("header", True).format(fmt).save(path)
+        return read_delta_files(spark, path, rows.schema, fmt)
