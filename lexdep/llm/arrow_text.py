@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from lexdep.functions.shipping import ship
 
 #: Bytes of text handled at once by one Python worker.
-BLOCK_BYTES = 2_000_000
+BLOCK_BYTES = 1_000_000
 
 _SPACES = np.zeros(256, bool)
 _SPACES[[0x20, *range(0x09, 0x0E)]] = True
@@ -65,7 +65,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     global _powers
     if _powers is None or len(_powers[0]) < n:
-        size = max(n, BLOCK_BYTES * 2)
+        size = max(n, BLOCK_BYTES * 5 // 4)
         forth = np.full(size, _ROOT, np.uint64)
         back = np.full(size, pow(_ROOT, -1, 1 << 64), np.uint64)
         forth[0] = back[0] = 1

@@ -31,7 +31,7 @@ from lexdep.llm.arrow_text import as_text, blocks, column, map_arrow, ragged
 #: Longest piece, in bytes, that goes through the matrices.
 LONGEST = 128
 #: Pieces that a worker remembers; it starts anew beyond.
-MOST_PIECES = 400_000
+MOST_PIECES = 250_000
 #: Cells of one padded matrix.
 MATRIX_CELLS = 1 << 20
 NO_RANK = np.int32(2**31 - 1)
