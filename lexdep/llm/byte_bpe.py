@@ -33,7 +33,7 @@ LONGEST = 128
 #: Pieces that a worker remembers; it starts anew beyond.
 MOST_PIECES = 250_000
 #: Cells of one padded matrix.
-MATRIX_CELLS = 1 << 20
+MATRIX_CELLS = 1 << 18
 NO_RANK = np.int32(2**31 - 1)
 #: Reserved token that stands for padding.
 PAD = -1
@@ -264,7 +264,7 @@ def encode_documents(docs: DataFrame, vocabulary: Vocabulary) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(shared.value)
-        for batch in blocks(batches, "text", 500_000):
+        for batch in blocks(batches, "text", 250_000):
             ids, counts = encoder.encode(as_text(column(batch, "text")))
             offsets = pa.array(np.concatenate(([0], np.cumsum(counts))).astype(np.int32))
             yield pa.RecordBatch.from_arrays([column(batch, "doc_id"), pa.ListArray.from_arrays(offsets, pa.array(ids))], ["doc_id", "ids"])
@@ -280,7 +280,7 @@ def encode_digest(docs: DataFrame, vocabulary: Vocabulary) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(shared.value)
-        for batch in blocks(batches, "text", 500_000):
+        for batch in blocks(batches, "text", 250_000):
             ids, counts = encoder.encode(as_text(column(batch, "text")))
             written, decoded = decimals(ids, counts, shared.value), decode(ids, counts, shared.value)
             yield pa.RecordBatch.from_arrays([column(batch, "doc_id"), pa.array(counts.astype(np.int64)), pa.array(map(sha, written), pa.string()), pa.array(map(sha, decoded), pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])

@@ -76,7 +76,7 @@ def _counted(bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         totals: dict[str, np.ndarray] = {}
         rows: dict[str, int] = {}
-        for batch in blocks(batches, "text"):
+        for batch in blocks(batches, "text", 150_000):
             langs = np.array(column(batch, "lang").to_pylist(), object)
             texts = np.array(as_text(column(batch, "text")), object)
             for lang in dict.fromkeys(langs):
@@ -125,7 +125,7 @@ def predict(docs: DataFrame, model: LanguageModel) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in blocks(batches, "text", 500_000):
+        for batch in blocks(batches, "text", 150_000):
             names, score = posterior(as_text(column(batch, "text")), shared.value)
             yield pa.RecordBatch.from_arrays([column(batch, "doc_id"), pa.array(names, pa.string()), pa.array(score)], ["doc_id", "lang_pred", "score"])
 
@@ -138,7 +138,7 @@ def keep_identified(docs: DataFrame, model: LanguageModel, least: float = LEAST_
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in blocks(batches, "text", 500_000):
+        for batch in blocks(batches, "text", 150_000):
             names, score = posterior(as_text(column(batch, "text")), shared.value)
             yield batch.filter(pa.array((score >= least) & (np.array(names, object) != UNKNOWN)))
 
