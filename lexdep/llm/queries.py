@@ -70,7 +70,66 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (op1_quality_rules, op2_url_filters, op3_language_id, op4_source_mixing, op5_toxicity, op6_license_scans, op7_syncmer_prints, op8_simhash_dedup, op9_byte_sharding, op10_byte_bpe)
 }
 
+def _markov_levels() -> str:
+    """Chances of grams of 2 to ORDER + 1 characters, each level from the one below."""
+    strength = f"{url_filters.STRENGTH}::double"
+    level = """l{k} as (
+  select g.gram, g.c1, g.c0, (g.n1 + {s} * low.p1) / (ctx.c1 + {s}) as p1, (g.n0 + {s} * low.p0) / (ctx.c0 + {s}) as p0,
+         ln((g.n1 + {s} * low.p1) / (ctx.c1 + {s}) / low.p1) - ln((g.n0 + {s} * low.p0) / (ctx.c0 + {s}) / low.p0)
+         - (ln({s} / (ctx.c1 + {s})) - ln({s} / (ctx.c0 + {s}))) as step
+  from known g join l{j} low on low.gram = substr(g.gram, 2) join known ctx on ctx.gram = left(g.gram, {j}) where length(g.gram) = {k})"""
+    return ",\n".join(level.format(k=k, j=k - 1, s=strength) for k in range(2, url_filters.ORDER + 2))
+
+
+def _op2_sql() -> str:
+    fits = [f"({i}, '{r.name}', '{r.verdict}', '{r.host}', '{r.path}')" for i, r in enumerate(url_filters.RULES)]
+    s, deepest = f"{url_filters.STRENGTH}::double", url_filters.ORDER + 1
+    return rf"""
+with rules(i, rule, decided, rule_host, rule_path) as (values {", ".join(fits)}),
+parts as (
+  select row_number() over () as r, page_id, url,
+         coalesce(translate(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '') as host,
+         coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') as path,
+         regexp_replace(regexp_replace(lower(coalesce(url, '')), '[0-9]', '0', 'g'), '[^a-z0/.?-]', '_', 'g') || '{url_filters.END}' as text
+  from pages),
+fitting as (
+  select r, arg_max(rule, length(rule)) as rule, arg_max(decided, length(rule)) as decided
+  from parts, rules where (host = rule_host or ends_with(host, '.' || rule_host)) and starts_with(path, rule_path) group by r),
+judged as (select p.*, f.rule, f.decided from parts p left join fitting f using (r)),
+starts as (select r, text, decided, unnest(range(1, length(text) + 1)) as pos from judged where decided is not null),
+pieces as (select *, unnest(range(1, least({deepest}, length(text) - pos + 1) + 1)) as len from starts),
+counts as (
+  select substr(text, pos, len) as gram, count(*) filter (decided = 'allow') as n1, count(*) filter (decided <> 'allow') as n0 from pieces group by all),
+contexts as (select left(gram, length(gram) - 1) as gram, sum(n1) as c1, sum(n0) as c0 from counts where length(gram) > 1 group by all),
+known as (select gram, n1, n0, coalesce(c1, 0)::double as c1, coalesce(c0, 0)::double as c0 from counts left join contexts using (gram)),
+totals as (select sum(n1)::double as t1, sum(n0)::double as t0 from counts where length(gram) = 1),
+l1 as (
+  select gram, c1, c0, p1, p0, ln(p1) - ln(p0) as step
+  from (select gram, c1, c0, (n1 + {s} / {len(url_filters.CLASSES) + 1}) / (t1 + {s}) as p1, (n0 + {s} / {len(url_filters.CLASSES) + 1}) / (t0 + {s}) as p0
+        from known, totals where length(gram) = 1)),
+{_markov_levels()},
+ratios as (
+  select gram, round(step + case when c1 > 0 or c0 > 0 then ln({s} / (c1 + {s})) - ln({s} / (c0 + {s})) else 0 end, 9)::decimal(28, 9) as value
+  from ({" union all ".join(f"from l{k}" for k in range(1, deepest + 1))})),
+urls as (select url, text, min(decided) as decided from judged where url is not null group by all),
+url_starts as (select url, text, unnest(range(1, length(text) + 1)) as pos from urls),
+url_pieces as (select *, unnest(range(1, least({deepest}, length(text) - pos + 1) + 1)) as len from url_starts),
+scores as (
+  select url, coalesce(sum(value)::double, 0) / max(length(text)) as score
+  from (select url, text, substr(text, pos, len) as gram from url_pieces) left join ratios using (gram) group by url),
+spread as (
+  select avg(score) filter (decided = 'allow') as m1, stddev_pop(score) filter (decided = 'allow') as d1,
+         avg(score) filter (decided = 'block') as m0, stddev_pop(score) filter (decided = 'block') as d0
+  from scores join urls using (url)),
+bound as (select case when d1 + d0 > 0 then (m1 * d0 + m0 * d1) / (d1 + d0) else (m1 + m0) / 2 end as bound from spread)
+select page_id, host, path, rule, coalesce(decided, case when bound is null or coalesce(score, 0) >= bound then 'allow' else 'block' end) as verdict,
+       case when bound is null then 0::double else coalesce(score, 0)::double end as score
+from judged left join scores using (url), bound
+"""
+
+
 ORACLE_SQL: dict[str, str] = {
+    "op2_url_filters": _op2_sql(),
     "op4_source_mixing": r"""
 with sized as (
   select doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) as size,

@@ -6,6 +6,7 @@ import re
 import zlib
 from collections import Counter
 
+import duckdb
 from lexdep import _tokenizer_assets
 import pytest
 import tiktoken
@@ -26,6 +27,16 @@ def rows(spark, sf_dir, name, key="doc_id"):
     return {r[key]: r for r in queries.QUERIES[name](spark, sf_dir).collect()}
 
 
+@pytest.mark.parametrize("name", queries.ORACLE_SQL)
+def test_sql_gives_the_same_rows(spark, sf_dir, name):
+    found = queries.QUERIES[name](spark, sf_dir)
+    con = duckdb.connect()
+    for table in ("documents", "pages"):
+        con.execute(f"create view {table} as select * from read_parquet('{sf_dir}/{table}.parquet')")
+    told = con.execute(f"select {', '.join(found.columns)} from ({queries.ORACLE_SQL[name]})").fetchall()
+    assert sorted(map(tuple, found.collect()), key=repr) == sorted(told, key=repr)
+
+
 def test_op1_base_measures(spark, sf_dir, docs):
     found = rows(spark, sf_dir, "op1_quality_rules")
     assert found.keys() == docs.keys()
