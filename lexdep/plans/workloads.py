@@ -38,6 +38,7 @@ class Setting:
     closure: str = "closed"
     longest: int = 3  # sides' length in the batch arm and of grown left sides
     rows_per_bucket: int = 20_000
+    tail: bool = False  # inserts are the last rows by the first attribute, not a random choice
 
 
 #: The sweeps, with the row numbers of tables of 600 thousand rows.
@@ -48,6 +49,8 @@ SWEEPS = {
     "base_star": [Setting("star", d, 90_000, 5) for d in (200_000, 300_000, 400_000)],
     "delta_star": [Setting("star", 300_000, d, 5) for d in (30_000, 90_000, 150_000)],
     "attrs_star": [Setting("star", 300_000, 90_000, r) for r in (4, 5, 6)],
+    "attrs_star_wide": [Setting("star", 300_000, 90_000, 7)],
+    "locality": [Setting(p, d, 5_000, 5, rows_per_bucket=5_000, tail=True) for p in ("ship_cal", "star") for d in (100_000, 300_000, 500_000)],
     "indexes": [Setting("ship_cal", 300_000, 90_000, 5, i) for i in ("cover", "every", "budget", "none")],
     "ablations": [Setting("ship_cal", 300_000, 90_000, 5), Setting("ship_cal", 300_000, 90_000, 5, share=False), Setting("ship_cal", 300_000, 90_000, 5, instance_prune=False), Setting("ship_cal", 300_000, 90_000, 5, closure="paper")],
 }
@@ -57,7 +60,14 @@ def split(spark: SparkSession, sf_dir: str, s: Setting, scale: float = 1.0) -> t
     """Base and perturbed inserts over the setting's attributes, as tables."""
     attrs, key = POOLS[s.projection][: s.n_attrs], P.PROJECTIONS[s.projection].key
     rows = P.project(spark, sf_dir, s.projection)
-    base, delta = P.split_sizes(rows.withColumn("_row", F.xxhash64(*rows.columns)), "_row", int(s.n_base * scale), int(s.n_delta * scale))
+    n_base, n_delta = int(s.n_base * scale), int(s.n_delta * scale)
+    numbered = rows.withColumn("_row", F.xxhash64(*rows.columns))
+    if s.tail:
+        last = F.percentile_approx(attrs[0], 1 - n_delta / max(n_delta, rows.count()), 100_000)
+        bound = F.lit(rows.agg(last).first()[0])
+        base, delta = P.split_sizes(numbered.where(F.col(attrs[0]) <= bound), "_row", n_base, 0)[0], numbered.where(F.col(attrs[0]) > bound)
+    else:
+        base, delta = P.split_sizes(numbered, "_row", n_base, n_delta)
     for column, expression in P.PERTURBED[s.projection].items():
         if column in attrs:
             delta = delta.withColumn(column, F.expr(expression).cast(rows.schema[column].dataType))
@@ -79,7 +89,7 @@ def incremental(spark: SparkSession, base: DataFrame, delta: DataFrame, s: Setti
     changes = maintain.maintain_ods(sess, delta, closure=s.closure, share=s.share, options=ExpandOptions(instance_prune=s.instance_prune, longest_lhs=s.longest))
     maintain.apply_delta(sess, changes, delta)
     seconds = time.perf_counter() - began
-    out = {"seconds": round(seconds, 2), "indexes": len(sess.indexes), "buckets_read": sum(i.read["buckets"] for i in sess.indexes), "added": sum(c.sign == "+" for c in changes), "removed": sum(c.sign == "-" for c in changes)}
+    out = {"seconds": round(seconds, 2), "indexes": len(sess.indexes), "buckets_read": sum(i.read["buckets"] for i in sess.indexes), "read_by_index": {",".join(i.attrs): [i.read["buckets"], len(i.buckets)] for i in sess.indexes}, "added": sum(c.sign == "+" for c in changes), "removed": sum(c.sign == "-" for c in changes)}
     return out | {k: round(v, 2) for k, v in sess.metrics.seconds.items()} | dict(sess.metrics.counters), sess.sigma
 
 
@@ -99,4 +109,4 @@ def compare(spark: SparkSession, sf_dir: str, s: Setting, scale: float = 1.0, pl
         batch.rediscover(base, delta, base.columns, max_lhs=s.longest, max_rhs=s.longest, sample_rows=0)
     plain = time.perf_counter() - began
     capped = lambda ods: {o for o in ods if max(len(o.lhs), len(o.rhs)) <= s.longest}
-    return {"setting": f"{s.projection} D={s.n_base} delta={s.n_delta} R={s.n_attrs} {s.indexes}", "sigma": len(sigma), "batch_seconds": round(seconds, 2), "plain_batch_seconds": round(plain, 2) if plain_batch else None, "speed_up": round(seconds / max(inc["seconds"], 1e-9), 2), "speed_up_on_plain": round(plain / max(inc["seconds"], 1e-9), 2) if plain_batch else None, "missing": len(truth.minimal - capped(after)), "extra": len(capped(after) - truth.minimal), **inc}
+    return {"setting": f"{s.projection} D={s.n_base} delta={s.n_delta} R={s.n_attrs} {s.indexes}{' tail' * s.tail}", "sigma": len(sigma), "batch_seconds": round(seconds, 2), "plain_batch_seconds": round(plain, 2) if plain_batch else None, "speed_up": round(seconds / max(inc["seconds"], 1e-9), 2), "speed_up_on_plain": round(plain / max(inc["seconds"], 1e-9), 2) if plain_batch else None, "missing": len(truth.minimal - capped(after)), "extra": len(capped(after) - truth.minimal), **inc}
