@@ -2,8 +2,8 @@
 expression after a tag.
 
 A text's A-Z are lower-cased and its words are the runs of 0-9, a-z and everything beyond ASCII. A phrase is found
-where its words stand one after the other. After the tag `spdx license identifier` the rest of the line is parsed as
-licence identifiers joined by and, or, with and brackets (with binds closest, then and, then or); its identifiers
+where its words stand one after the other. After each tag `spdx license identifier` the text up to the next tag or
+the end of the line is parsed as licence identifiers joined by and, or, with and brackets (with binds closest, then and, then or); its identifiers
 become labels. An expression that does not parse gives the identifiers that the list knows.
 
 The score is the chance that at least one finding is right, 1 - product of (1 - weight of a label's best evidence).
@@ -40,10 +40,12 @@ NOTICE_PHRASES = (
 )
 TAG = "spdx license identifier"
 BASE_WEIGHT, TAG_WEIGHT = 0.95, 0.99
-#: Longest expression that is read after a tag, in bytes.
-MAX_EXPRESSION = 1000
 
 _WORD_BYTES = bytes(b | 0x20 if 0x41 <= b <= 0x5A else b if b >= 0x80 or 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A else 0x20 for b in range(256))
+_GAP = rb"[\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]"
+#: A tag by its words, as the automaton sees them, and the colon behind it.
+_TAGGED = re.compile(rb"(?i)(?:(?<=%b)|\A)spdx%b+license%b+identifier(?=%b|\Z)[ \t]*:?[ \t]*" % (_GAP, _GAP, _GAP, _GAP))
+_LINE_END = re.compile(rb"[\r\n]")
 _TOKEN = re.compile(r"\(|\)|[A-Za-z0-9.+:\-]+")
 _LABEL = re.compile(r"[a-z][a-z0-9]*(?:[.\-][a-z0-9]+)*\+?")
 _RANK = {"or": 1, "and": 2, "with": 3}
@@ -133,19 +135,47 @@ def evaluate(expression: str) -> tuple[set[str], list[frozenset[str]]] | None:
 
 def longest_expression(text: str) -> set[str]:
     """Labels of the longest run of tokens in front of the text that parses; else of the identifiers that are known."""
-    tokens = _TOKEN.findall(text)
-    lowered = [t.lower().rstrip(".:") for t in tokens]
-    for n in range(len(lowered), 0, -1):
-        if found := evaluate(" ".join(lowered[:n])):
-            return found[0]
-    return {t for t in lowered if _KNOWN.fullmatch(t)}
+    tokens = (t for m in _TOKEN.finditer(text) if (t := m[0].lower().rstrip(".:")))
+    read: list[str] = []
+    whole: list[int] = []  # lengths of the runs that make an expression
+    depth, operand_next = 0, True
+    for token in tokens:
+        read.append(token)
+        if token == "(":
+            if not operand_next:
+                break
+            depth += 1
+        elif token in _RANK or token == ")":
+            depth -= token == ")"
+            if operand_next or depth < 0:
+                break
+            operand_next = token in _RANK
+        elif not operand_next:
+            break
+        else:
+            operand_next = False
+        if not operand_next and not depth:
+            whole.append(len(read))
+    # A `with` of anything but single identifiers spoils every longer run too, so the longest good one is found by halving.
+    good, bad, found = -1, len(whole), None
+    while bad - good > 1:
+        middle = bad - 1 if bad == len(whole) and good < 0 else (good + bad) // 2
+        if made := evaluate(" ".join(read[: whole[middle]])):
+            good, found = middle, made
+        else:
+            bad = middle
+    if found:
+        return found[0]
+    return {t for t in [*read, *tokens] if _KNOWN.fullmatch(t)}
 
 
 def tag_expressions(text: bytes) -> set[str]:
-    """Labels of the expressions behind all tags of a text."""
+    """Labels of the expressions behind all tags of a text, each up to the next tag or the end of its line."""
     labels: set[str] = set()
-    for m in re.finditer(rb"(?i)spdx[\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+license[\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+identifier[ \t]*:?[ \t]*([^\r\n]{0,%d})" % MAX_EXPRESSION, text):
-        labels |= longest_expression(m[1].decode("utf-8", "replace"))
+    tags = [m.span() for m in _TAGGED.finditer(text)]
+    for (_, start), (following, _) in zip(tags, [*tags[1:], (len(text), 0)], strict=True):
+        line_end = _LINE_END.search(text, start, following)
+        labels |= longest_expression(text[start : line_end.start() if line_end else following].decode("utf-8", "replace"))
     return labels
 
 
