@@ -2,15 +2,15 @@
 
 A character language model (interpolated trigrams over 28 classes) is counted over all texts. Tokens that look disguised
 (letters mixed with digits or symbols that stand for letters, a letter three times or more, single letters with one separator between)
-become lattices: each character offers what it may stand for, each run may be doubled letters or one, separators may
-be dropped. Viterbi finds the likeliest path under channel and language model; the restored word joins the text's
+become lattices: each character offers what it may stand for, each run may be doubled letters or one, a separator may
+be dropped or part words. Viterbi finds the likeliest path under channel and language model; the restored word joins the text's
 own words. Words that toxic labelled texts have far more often than others (by the likelihood-ratio statistic, a text and its copies
 counting once) carry their log odds, and are then mixed into the language model; a logistic curve over the sum of a text's weights gives the score.
 
 Labels come from a bounded sample of labelled rows that are not held out; the language model has every text's counts.
 
 Cases: a null or empty text has no words and gets the score of a text without any weight; without labelled rows of both kinds
-every score is 0; texts are read whole; a disguised token of over MAX_LATTICE characters is no word and stays as it is;
+every score is 0; texts are read whole, disguised tokens of any length too;
 rows that repeat are scored alike; an empty table gives an empty result; other columns are not read.
 """
 
@@ -32,19 +32,20 @@ from lexdep.llm.arrow_text import Joined, as_bytes, blocks, column, map_arrow
 FOLDS, HELD_OUT = 5, 0
 #: At most so many labelled rows, by smallest hash of the id, fit the weights.
 MAX_LABELLED = 20_000
-MAX_LATTICE = 40
 #: Least likelihood-ratio statistic of a word that carries weight.
 LEAST_EVIDENCE = 20.0
 #: Strength of a shorter context in the language model.
 STRENGTH = 20.0
 LEAST_SPACED = 4
+#: Longest token, in bytes, whose restored form is remembered; longer ones are restored each time.
+MAX_REMEMBERED = 100
 #: Part of the words that carry weight in the language model that restores tokens for scoring.
 VOCABULARY_SHARE = 0.5
 #: Fixed: what a digit or symbol may stand for.
 LOOKALIKES = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t"}
 SEPARATORS = " .-_*"
 #: Log chances of the channel.
-STANDS_FOR, STAYS, DOUBLED, SINGLE_OF_TWO, SINGLE_OF_MANY, DOUBLE_OF_MANY = -0.3, -8.0, 0.0, -3.0, -0.2, -0.9
+STANDS_FOR, STAYS, DOUBLED, SINGLE_OF_TWO, SINGLE_OF_MANY, DOUBLE_OF_MANY, PARTS = -0.3, -8.0, 0.0, -3.0, -0.2, -0.9, 0.0
 #: Classes of the language model: a-z, any other letter, the edge of a word.
 OTHER, EDGE, CLASSES = 26, 27, 28
 
@@ -109,16 +110,23 @@ def with_vocabulary(log_chance: np.ndarray, words: list[bytes], share: float = V
 
 
 def lattice(token: str) -> list[list[tuple[str, float]]]:
-    """For each run of equal characters what it may stand for, with the channel's log chance."""
-    kept = [c for c in token if c not in SEPARATORS]
-    runs: list[list] = []
-    for c in kept:
+    """For each run of equal characters, and each separator between two, what it may stand for, with the channel's log chance."""
+    runs: list[list] = []  # character, number, whether a separator stands inside, whether one stands before
+    parted = False
+    for c in token:
+        if c in SEPARATORS:
+            parted = True
+            continue
         if runs and runs[-1][0] == c:
             runs[-1][1] += 1
+            runs[-1][2] |= parted
         else:
-            runs.append([c, 1])
+            runs.append([c, 1, False, parted])
+        parted = False
     out = []
-    for c, n in runs:
+    for i, (c, n, inside, before) in enumerate(runs):
+        if before and i:
+            out.append([("", 0.0), (" ", PARTS)])
         options = []
         for letter in LOOKALIKES.get(c, c):
             own = STANDS_FOR * n if c in LOOKALIKES else 0.0
@@ -128,6 +136,10 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
                 options += [(letter * 2, own + DOUBLED), (letter, own + SINGLE_OF_TWO)]
             else:
                 options += [(letter, own + SINGLE_OF_MANY), (letter * 2, own + DOUBLE_OF_MANY)]
+            if inside:
+                options.append((f"{letter} {letter}", own + PARTS))
+                if n > 2:
+                    options += [(f"{letter * 2} {letter}", own + PARTS), (f"{letter} {letter * 2}", own + PARTS)]
         if c in LOOKALIKES:
             options.append((" ", STAYS))
         out.append(options)
@@ -135,23 +147,28 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
 
 
 def viterbi(token: str, log_chance: np.ndarray) -> str:
-    """The likeliest restored form; blanks part words where a digit or symbol stays."""
+    """The likeliest restored form; blanks part words where a digit or symbol stays, or a separator parts them."""
     code = lambda c: ord(c) - 97 if "a" <= c <= "z" else EDGE if c == " " else OTHER
-    best = {(EDGE, EDGE): (0.0, "")}
+    best: dict[tuple[int, int], tuple[float, tuple | None]] = {(EDGE, EDGE): (0.0, None)}
     for options in [*lattice(token), [(" ", 0.0)]]:
-        onward: dict[tuple[int, int], tuple[float, str]] = {}
-        for (a, b), (score, text) in best.items():
-            for letters, cost in options:
+        coded = [(letters, [code(c) for c in letters], cost) for letters, cost in options]
+        onward: dict[tuple[int, int], tuple[float, tuple | None]] = {}
+        for (a, b), (score, path) in best.items():
+            for letters, codes, cost in coded:
                 x, y, total = a, b, score + cost
-                for c in letters:
-                    if (z := code(c)) == EDGE == y:
+                for z in codes:
+                    if z == EDGE == y:
                         continue
                     total += log_chance[x, y, z]
                     x, y = y, z
-                if total > onward.get((x, y), (-np.inf,))[0]:
-                    onward[x, y] = (total, text + letters)
+                if (x, y) not in onward or total > onward[x, y][0]:
+                    onward[x, y] = (total, (path, letters))
         best = onward
-    return max(best.values())[1].strip()
+    path, parts = max(best.values(), key=lambda v: v[0])[1], []
+    while path:
+        path, letters = path
+        parts.append(letters)
+    return "".join(reversed(parts)).strip()
 
 
 def disguised(block: Joined) -> tuple[np.ndarray, np.ndarray]:
@@ -169,7 +186,7 @@ def disguised(block: Joined) -> tuple[np.ndarray, np.ndarray]:
     letters, marks = count(total(letter)), count(total(inner & ~letter))
     thrice = np.zeros(len(data), bool)
     thrice[2:] = alpha[2:] & (data[2:] == data[1:-1]) & (data[1:-1] == data[:-2])
-    mixed = (letters > 0) & (end - start <= MAX_LATTICE) & (((marks > 0) & (letters >= marks / 2)) | (count(total(thrice)) > 0))
+    mixed = (letters > 0) & (((marks > 0) & (letters >= marks / 2)) | (count(total(thrice)) > 0))
     # single letters, one separator apart
     edge = np.flatnonzero(np.diff(np.concatenate(([False], letter, [False])).view(np.int8)))
     one, after = edge[::2], edge[1::2]
@@ -177,7 +194,7 @@ def disguised(block: Joined) -> tuple[np.ndarray, np.ndarray]:
     tied = single[:-1] & single[1:] & (one[1:] - after[:-1] == 1) & _SEPARATOR[data[after[:-1]]] if len(one) else np.zeros(0, bool)
     turn = np.flatnonzero(np.diff(np.concatenate(([False], tied, [False])).view(np.int8)))
     first, last = turn[::2], turn[1::2]
-    long_enough = (last - first + 1 >= LEAST_SPACED) & (last - first < MAX_LATTICE)
+    long_enough = last - first + 1 >= LEAST_SPACED
     return np.concatenate((start[mixed], one[first[long_enough]])), np.concatenate((end[mixed], after[last[long_enough]]))
 
 
@@ -185,7 +202,9 @@ class Reader:
     """Words of texts, their own and the restored ones, as hashes with their documents."""
 
     def __init__(self, log_chance: np.ndarray):
-        self._restore = lru_cache(200_000)(lambda token: viterbi(token.decode("utf-8", "replace"), log_chance).encode())
+        restored = lambda token: viterbi(token.decode("utf-8", "replace"), log_chance).encode()
+        remembered = lru_cache(200_000)(restored)
+        self._restore = lambda token: (remembered if len(token) <= MAX_REMEMBERED else restored)(token)
 
     def _read(self, texts: list[bytes]) -> tuple[Joined, Joined, np.ndarray]:
         """The texts, their restored tokens, and the text of each of these."""
