@@ -34,7 +34,7 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     sized = cut(source_mixing.sized_rows(_table(spark, sf_dir, "documents")))
-    return source_mixing.mix(sized, source_mixing.plan(sized)).drop("draws")
+    return source_mixing.mix(sized, source_mixing.plan(sized)).drop("draws", "block", "shards")
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -118,13 +118,6 @@ def plan(sized: DataFrame, rows_per_block: int = ROWS_PER_BLOCK) -> list[SourceQ
     return [replace(q, cut=cuts.get(q.source, -1) if q.copies < CAP and q.rest > 0 else -1) for q in found]
 
 
-def mix(sized: DataFrame, found: list[SourceQuota]) -> DataFrame:
-    """doc_id, size, source_size, target, taken and draws of every row of sized: a projection beside a row a source."""
-    rows = _with_source(sized, _source_table(sized, found, "size target copies cut"))
-    draws = F.col("copies") + (F.col("key") <= F.col("cut")).cast("int")
-    return rows.select("doc_id", "size", "source_size", "target", (F.col("size") * draws).alias("taken"), draws.alias("draws"))
-
-
 def splitting_tree(drawn: np.ndarray, shards: int, seed: int = SEED) -> np.ndarray:
     """Blocks of each source for each shard (shards by sources): every node splits its quotas in two by one draw."""
     if shards == 1:
@@ -145,19 +138,39 @@ def shard_table(found: list[SourceQuota], shards: int = SHARDS) -> list[tuple[st
     return [(q.source, c, ends[:, j].tolist()) for j, (q, c) in enumerate(lists)]
 
 
+def _dealt(rows: DataFrame, found: list[SourceQuota], shards: int) -> DataFrame:
+    """rows (source, key) beside their source's quota, with `block` and, for every draw whose block the tree deals, its shard.
+
+    The lists of a source are its whole copies and then, up to the cut, the rest.
+    """
+    runs: dict[str | None, list[list[int]]] = {q.source: [] for q in found}
+    for source, _, ends in shard_table(found, shards):
+        runs[source].append(ends)
+    kept = [(q.source, q.size, q.target, q.copies, q.blocks, q.cut, runs[q.source]) for q in found]
+    table = F.broadcast(rows.sparkSession.createDataFrame(kept, "_source string, source_size long, target double, copies int, blocks long, cut long, _runs array<array<long>>"))
+    placed = _with_source(rows, table).withColumn("block", block_of(F.col("key"), F.col("blocks")))
+    place = lambda ends, c: F.when((c < F.col("copies")) | (F.col("key") <= F.col("cut")), F.size(F.filter(ends, lambda e: e <= F.col("block"))))
+    return placed.withColumn("shards", F.filter(F.transform("_runs", place), lambda s: s < shards)).drop("_runs", "copies", "blocks", "cut")
+
+
+def mix(sized: DataFrame, found: list[SourceQuota], shards: int = SHARDS) -> DataFrame:
+    """doc_id, size, source_size, target, taken, draws, block and shards (one a draw) of every row of sized.
+
+    A document is taken as often as the tree deals its block to a shard: a projection beside a row a source.
+    """
+    draws = F.size("shards")
+    return _dealt(sized, found, shards).select("doc_id", "size", "source_size", "target", (F.col("size") * draws).alias("taken"), draws.alias("draws"), "block", "shards")
+
+
 def materialise(docs: DataFrame, found: list[SourceQuota], shards: int = SHARDS) -> DataFrame:
     """The rows of docs, all columns, as often as they are drawn, grouped by shard and shuffled inside it.
 
     Draws follow from the id and a row a source, so texts are dealt once and nothing is joined to them but that row.
     """
-    spark, names = docs.sparkSession, docs.columns
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.select(F.struct(*(docs[c] for c in names)).alias("_doc"), docs["source"].cast("string").alias("source"), order_key().alias("_key"))
-    drawn = _with_source(rows, _source_table(docs, found, "copies blocks cut")).withColumn("_draws", F.col("copies") + (F.col("_key") <= F.col("cut")).cast("int"))
-    copies = drawn.where("_draws > 0").select("_doc", "source", "_key", "blocks", F.explode(F.sequence(F.lit(0), F.col("_draws") - 1)).alias("_copy"))
-    table = F.broadcast(spark.createDataFrame(shard_table(found, shards), "_source string, _c int, _ends array<long>"))
-    placed = copies.join(table, copies["source"].eqNullSafe(table["_source"]) & (copies["_copy"] == table["_c"]))
-    block = block_of(F.col("_key"), F.col("blocks"))
-    dealt = placed.withColumn("_shard", F.size(F.filter("_ends", lambda e: e <= block))).withColumn("_order", F.xxhash64("_key", "_copy"))
+    names = docs.columns
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = docs.select(F.struct(*(docs[c] for c in names)).alias("_doc"), docs["source"].cast("string").alias("source"), order_key().alias("key"))
+    copies = _dealt(rows, found, shards).select("_doc", "key", F.posexplode("shards").alias("_copy", "_shard"))
+    dealt = copies.withColumn("_order", F.xxhash64("key", "_copy"))
     spread = dealt.repartition(parts, F.col("_shard"), F.pmod(F.col("_order"), F.lit(max(1, -(-2 * parts // shards)))))
     return spread.sortWithinPartitions("_shard", "_order").select(*(F.col(f"_doc.`{c}`").alias(c) for c in names))
