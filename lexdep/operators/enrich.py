@@ -62,6 +62,8 @@ def enrich_od(od: OrderDep, broken: Iterable[OrderDep], variant: str = "closed",
         sides = [closed_list(side, broken, limit) for side in (od.lhs, od.rhs)]
     else:
         raise ValueError("variant is 'paper' or 'closed'")
+    if max(map(len, sides)) > limit:
+        return [Candidate(od, od, "self")], True
     found: dict[OrderDep, Candidate] = {}
     for u in sorted(sides[0], key=lambda z: (len(z), z)):
         for v in sorted(sides[1], key=lambda z: (len(z), z)):

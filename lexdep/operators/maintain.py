@@ -2,7 +2,8 @@
 
 Known dependencies are judged on the data near the inserts; the broken ones enrich all lists that they made redundant;
 enriched candidates are judged alike; what broke is repaired by expansion; the survivors are pruned to the minimal ones.
-Dependencies that broke without a split pass their verdicts on to the candidates that they made (sharing).
+Where enrichment makes more candidates than the limit, discovery on base and inserts gives the change instead: no
+candidate is left out. Dependencies that broke without a split pass their verdicts on to the candidates that they made (sharing).
 """
 
 from __future__ import annotations
@@ -143,7 +144,9 @@ def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, m
         candidates: dict[OrderDep, Candidate] = {}
         for od in sorted(sess.sigma):
             made, cut_short = enrich_od(od, steps, closure, max_candidates)
-            m.add("truncated", int(cut_short))
+            if cut_short:
+                m.add("rediscovered")
+                return _rediscovered(sess, delta, broken, minimality)
             for c in made:
                 if c.od not in sess.sigma and (c.od not in candidates or (candidates[c.od].needs_base and not c.needs_base)):
                     candidates[c.od] = c
@@ -185,6 +188,15 @@ def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, m
     return sorted(out, key=lambda c: (c.sign, c.od))
 
 
+def _rediscovered(sess, delta, broken, minimality) -> list[Change]:
+    """The change by discovery from scratch on base and inserts."""
+    rows = sess.rows().select(*sess.attrs).unionByName(delta.select(*sess.attrs))
+    minimal = set(discover_batch(rows, sess.attrs, minimality=minimality, nulls=sess.nulls).minimal)
+    out = [Change("-", od, broken[od].reason if od in broken else "dominated") for od in set(sess.sigma) - minimal]
+    out += [Change("+", od, "new", "batch") for od in minimal - set(sess.sigma)]
+    return sorted(out, key=lambda c: (c.sign, c.od))
+
+
 def delta_sigma(sess: Session, changes: Iterable[Change]) -> DataFrame:
     rows = [(sess.version + 1, c.sign, c.od.od_id, list(c.od.lhs), list(c.od.rhs), c.reason, c.rule, c.parent) for c in changes]
     return sess.base.sparkSession.createDataFrame(rows, DELTA_SCHEMA)
