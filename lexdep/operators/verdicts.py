@@ -115,9 +115,9 @@ def split_groups(df: DataFrame, od: OrderDep) -> DataFrame:
     return grouped.where(~F.col("_lo").eqNullSafe(F.col("_hi"))).select(*od.lhs, "n_rows")
 
 
-def violations(df: DataFrame, od: OrderDep, row_id: str, kind: str, limit: int = 100) -> DataFrame:
+def violations(df: DataFrame, od: OrderDep, row_id: str, kind: str, limit: int | None = 100) -> DataFrame:
     """Witness pairs (od_id, kind, left_rid, right_rid): of a split the least and greatest row of a group, of a swap the
-    greatest row of a group and the least of the next. The first `limit` in key order; ids break ties."""
+    greatest row of a group and the least of the next. The first `limit` in key order (None: all); ids break ties."""
     rows = normalised(df, [*od.lhs, *od.rhs, row_id])
     side = F.struct(key(od.rhs).alias("y"), F.col(row_id).alias("r"))
     grouped = rows.groupBy(*od.lhs).agg(F.min(side).alias("_lo"), F.max(side).alias("_hi")).withColumn("_k", key(od.lhs))
@@ -127,7 +127,8 @@ def violations(df: DataFrame, od: OrderDep, row_id: str, kind: str, limit: int =
         found = with_previous(grouped.select("_k", "_lo", "_hi"), ["_hi"]).where(F.col("_before._hi.y") > F.col("_lo.y")).select("_k", F.col("_before._hi.r").alias("left_rid"), F.col("_lo.r").alias("right_rid"))
     else:
         raise ValueError("kind is 'split' or 'swap'")
-    return found.orderBy("_k").limit(limit).select(F.lit(od.od_id).alias("od_id"), F.lit(kind).alias("kind"), "left_rid", "right_rid")
+    ordered = found.orderBy("_k")
+    return (ordered if limit is None else ordered.limit(limit)).select(F.lit(od.od_id).alias("od_id"), F.lit(kind).alias("kind"), "left_rid", "right_rid")
 
 
 def with_previous(groups: DataFrame, carry: Sequence[str], order: str = "_k") -> DataFrame:

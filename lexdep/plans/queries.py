@@ -72,6 +72,7 @@ _BAND = OrderDep.of("price_band->o_totalprice")
 query("splits_price_band", f"select price_band, count(*)::bigint as n_rows from ({P.project_sql('orders_cal')}) group by 1 having min(o_totalprice) <> max(o_totalprice)")(lambda spark, sf: verdicts.split_groups(P.project(spark, sf, "orders_cal"), _BAND))
 _SWAP = OrderDep.of("o_orderkey->o_orderdate")
 query("swaps_orders", "select 'o_orderkey->o_orderdate' as od_id, 'swap' as kind, left_rid, right_rid from (select lag(o_orderkey) over w as left_rid, o_orderkey as right_rid, lag(o_orderdate) over w as before, o_orderdate from orders window w as (order by o_orderkey)) where before > o_orderdate order by right_rid limit 100")(lambda spark, sf: verdicts.violations(read_table(spark, sf, "orders"), _SWAP, "o_orderkey", "swap", 100))
+query("all_swaps_orders", "select 'o_orderkey->o_orderdate' as od_id, 'swap' as kind, left_rid, right_rid from (select lag(o_orderkey) over w as left_rid, o_orderkey as right_rid, lag(o_orderdate) over w as before, o_orderdate from orders window w as (order by o_orderkey)) where before > o_orderdate")(lambda spark, sf: verdicts.violations(read_table(spark, sf, "orders"), _SWAP, "o_orderkey", "swap", None))
 query("top_splits", f"select 'price_band->o_totalprice' as od_id, 'split' as kind, left_rid, right_rid from (select price_band, arg_min(o_orderkey, struct_pack(a := o_totalprice, b := o_orderkey)) as left_rid, arg_max(o_orderkey, struct_pack(a := o_totalprice, b := o_orderkey)) as right_rid from ({P.project_sql('orders_cal')}) group by 1 having min(o_totalprice) <> max(o_totalprice)) order by price_band limit 20")(lambda spark, sf: verdicts.violations(P.project(spark, sf, "orders_cal"), _BAND, "o_orderkey", "split", 20))
 query("pairs_supplier", "select 's_nationkey->s_acctbal' as od_id, count(*) filter (a.s_nationkey = b.s_nationkey and a.s_acctbal < b.s_acctbal)::bigint as n_split, count(*) filter (a.s_nationkey < b.s_nationkey and a.s_acctbal > b.s_acctbal)::bigint as n_swap from supplier a, supplier b")(lambda spark, sf: verdicts.pairs_in_violation(read_table(spark, sf, "supplier"), OrderDep.of("s_nationkey->s_acctbal")))
 query("fd_checks", "select 'n_nationkey->n_regionkey' as fd, max(c) = 1 as holds from (select count(distinct n_regionkey) as c from nation group by n_nationkey) union all select 'n_regionkey->n_nationkey', max(c) = 1 from (select count(distinct n_nationkey) as c from nation group by n_regionkey)")(lambda spark, sf: spark.createDataFrame([(f"{a}->{b}", verdicts.fd_holds(read_table(spark, sf, "nation"), (a,), (b,))) for a, b in (("n_nationkey", "n_regionkey"), ("n_regionkey", "n_nationkey"))], "fd string, holds boolean"))
