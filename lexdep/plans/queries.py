@@ -357,6 +357,20 @@ query("events_in_windows", "select e.event_id, w.event_id as opened_by from even
     .join(e.where("event_id % 50 = 0").select(F.col("event_id").alias("opened_by"), F.col("user_id"), F.col("ts").alias("opened"), F.explode(F.array(F.col("slot"), F.col("slot") + 1)).alias("slot")), ["user_id", "slot"])
     .where("ts >= opened and ts < opened + interval 2 hours").select("event_id", "opened_by")
 )
+
+
+@query("events_in_all_windows", "select e.event_id, w.event_id as opened_by from events e join events w on e.user_id = w.user_id and e.ts >= w.ts and e.ts < w.ts + interval 2 hour")
+def events_in_all_windows(spark: SparkSession, sf: str) -> DataFrame:
+    """Every event opens a window of two hours over its user's events: an interval join by slots of the windows' length."""
+    return windows_of(read_table(spark, sf, "events"))
+
+
+def windows_of(events: DataFrame) -> DataFrame:
+    slotted = events.withColumn("slot", F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / 7200))
+    opened = slotted.select(F.col("event_id").alias("opened_by"), "user_id", F.col("ts").alias("opened"), F.explode(F.array(F.col("slot"), F.col("slot") + 1)).alias("slot"))
+    return slotted.join(opened, ["user_id", "slot"]).where("ts >= opened and ts < opened + interval 2 hours").select("event_id", "opened_by")
+
+
 query("attr_pairs", "select a.r_name as a, b.r_name as b from region a join region b on a.r_name < b.r_name")(lambda spark, sf: (r := read_table(spark, sf, "region").select(F.col("r_name").alias("a"))).join(F.broadcast(r.withColumnRenamed("a", "b")), F.col("a") < F.col("b")))
 query("fn_date", "select o_orderkey, date_trunc('month', o_orderdate)::timestamp as month_start, date_diff('day', timestamp '1995-01-01', o_orderdate)::int as days, strftime(o_orderdate, '%Y-%m') as label from orders")(lambda spark, sf: read_table(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("month_start"), F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")).alias("days"), F.date_format("o_orderdate", "yyyy-MM").alias("label")))
 query("fn_math", "select p_partkey, floor(p_retailprice / 7)::bigint as f, ((p_partkey % 5) + 5) % 5 as m, abs(p_size - 25)::int as d, round(ln(p_size + 1.0::double), 6) as l from part")(lambda spark, sf: read_table(spark, sf, "part").select("p_partkey", F.floor(F.col("p_retailprice") / 7).alias("f"), F.pmod("p_partkey", F.lit(5)).alias("m"), F.abs(F.col("p_size") - 25).alias("d"), F.round(F.log(F.col("p_size") + 1.0), 6).alias("l")))
