@@ -22,8 +22,9 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a language, or with one of less than an even chance, go."""
-    return language_id.keep_identified(docs, language_id.fit(docs))
+    """Documents without a language, with one of less than an even chance, or unlike all learned languages, go."""
+    model = language_id.fit(docs)
+    return language_id.keep_identified(docs, model, language_id.calibrate(docs, model))
 
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -4,6 +4,10 @@ Counts of n-grams of 1 to 3 lower-cased characters, by language, come from every
 chances are one matrix of buckets by languages (2**BUCKET_BITS rows, so its broadcast is bounded by that and the
 number of languages). A batch is scored as a sparse matrix of n-grams times that matrix.
 
+The posterior says which language is nearest, not whether any is near. The filter therefore also asks for a least mean log
+chance of the n-grams under that language: that of a background of the same characters out of order, the median of the
+learning rows when each is read in strides. Noise and languages that were not learned are no likelier.
+
 Cases: a null text, or one without a letter, gets `und` and score 0; long texts count whole; rows that repeat are
 predicted alike; with no learning row every text gets `und`; an empty table gives an empty result; other columns are not
 read; ties go to the language first by code point.
@@ -29,6 +33,8 @@ UNKNOWN = "und"
 FOLDS, HELD_OUT = 4, 2
 #: A filter rejects texts whose best language has a smaller posterior chance.
 LEAST_SCORE = 0.5
+#: Step of the histogram of mean log chances; the stride that puts a text's characters out of order.
+MEAN_STEP, STRIDE = 0.01, 7
 
 _letters: np.ndarray | None = None
 
@@ -105,19 +111,55 @@ def fit(docs: DataFrame, bits: int = BUCKET_BITS) -> LanguageModel:
     return LanguageModel(names, np.log((counts + SMOOTHING) / (counts.sum(0) + SMOOTHING * len(counts))), np.log(seen / max(seen.sum(), 1)))
 
 
-def posterior(texts: list[str], model: LanguageModel) -> tuple[list[str], np.ndarray]:
-    """Language of each text and its posterior chance."""
-    if not model.names:
-        return [UNKNOWN] * len(texts), np.zeros(len(texts))
+def _log_chances(texts: list[str], model: LanguageModel) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Log chance of each text's n-grams under each language, their number, whether the text has a letter."""
     bucket, counts, lettered = ngrams(texts, int(np.log2(len(model.log_chance))))
     # the sparse matrix has a row for each size and text, of unit values at the buckets
-    log = sums(model.log_chance[bucket], counts.ravel()).reshape(len(SIZES), len(texts), -1).sum(0) + model.log_prior
+    return sums(model.log_chance[bucket], counts.ravel()).reshape(len(SIZES), len(texts), -1).sum(0), counts.sum(0), lettered
+
+
+def _judged(texts: list[str], model: LanguageModel) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
+    """Language of each text, its posterior chance, its number among the names and its mean log chance of an n-gram."""
+    chances, n, lettered = _log_chances(texts, model)
+    log = chances + model.log_prior
     log -= log.max(1, keepdims=True)
     chance = np.exp(log)
     chance /= chance.sum(1, keepdims=True)
-    best = log.argmax(1)
+    best, row = log.argmax(1), np.arange(len(texts))
     names = [model.names[i] if ok else UNKNOWN for i, ok in zip(best, lettered, strict=True)]
-    return names, np.where(lettered, chance[np.arange(len(texts)), best], 0.0)
+    return names, np.where(lettered, chance[row, best], 0.0), best, chances[row, best] / np.maximum(n, 1)
+
+
+def posterior(texts: list[str], model: LanguageModel) -> tuple[list[str], np.ndarray]:
+    """Language of each text and its posterior chance."""
+    if not model.names:
+        return [UNKNOWN] * len(texts), np.zeros(len(texts))
+    return _judged(texts, model)[:2]
+
+
+def calibrate(docs: DataFrame, model: LanguageModel) -> np.ndarray:
+    """For each language the least mean log chance of a text in it: the median of every learning row out of order.
+
+    One row a language and step of the histogram reaches the driver.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in blocks(batches, "text", 150_000):
+            m = shared.value
+            chances, n, lettered = _log_chances(["".join(t[i::STRIDE] for i in range(STRIDE)) for t in as_text(column(batch, "text"))], m)
+            own = np.array([m.names.index(lang) for lang in column(batch, "lang").to_pylist()], np.int64)
+            step = np.floor(chances[np.arange(len(own)), own] / np.maximum(n, 1) / MEAN_STEP).astype(np.int64)
+            pairs, rows = np.unique(np.stack((own, step))[:, lettered], axis=1, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1]), pa.array(rows)], ["own", "step", "n"])
+
+    cuts = np.full(len(model.names), -np.inf)
+    rows = docs.where("text is not null and lang is not null").select("text", "lang")
+    found = map_arrow(rows, run, "own long, step long, n long").groupBy("own", "step").agg(F.sum("n").alias("n")).orderBy("own", "step").toPandas()
+    for own, part in found.groupby("own"):
+        reached = np.cumsum(part["n"].to_numpy()) / part["n"].sum()
+        cuts[int(own)] = float(part["step"].to_numpy()[np.searchsorted(reached, 0.5)]) * MEAN_STEP
+    return cuts
 
 
 def predict(docs: DataFrame, model: LanguageModel) -> DataFrame:
@@ -133,13 +175,15 @@ def predict(docs: DataFrame, model: LanguageModel) -> DataFrame:
     return map_arrow(rows, run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, lang_pred string, score double")
 
 
-def keep_identified(docs: DataFrame, model: LanguageModel, least: float = LEAST_SCORE) -> DataFrame:
-    """The rows of docs, all columns, whose language is known with at least the given chance."""
+def keep_identified(docs: DataFrame, model: LanguageModel, cuts: np.ndarray, least: float = LEAST_SCORE) -> DataFrame:
+    """The rows of docs, all columns, whose language is known with at least the given chance and whose n-grams are as
+    likely in it as calibrate's cuts ask for."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in blocks(batches, "text", 150_000):
-            names, score = posterior(as_text(column(batch, "text")), shared.value)
-            yield batch.filter(pa.array((score >= least) & (np.array(names, object) != UNKNOWN)))
+            if shared.value.names:
+                names, score, best, mean = _judged(as_text(column(batch, "text")), shared.value)
+                yield batch.filter(pa.array((score >= least) & (np.array(names, object) != UNKNOWN) & (mean >= cuts[best])))
 
     return map_arrow(docs, run, docs.schema)
