@@ -2,14 +2,15 @@
 
 Counts of n-grams of 1 to 3 lower-cased characters, by language, come from every learning row in one pass; the log
 chances are one matrix of buckets by languages (2**BUCKET_BITS rows, so its broadcast is bounded by that and the
-number of languages). A batch is scored as a sparse matrix of n-grams times that matrix.
+number of languages). A batch is scored as a sparse matrix of n-grams times that matrix, in chunks of characters, so a
+text of any length takes little more memory than its characters.
 
 The posterior says which language is nearest, not whether any is near. The filter therefore also asks for a least mean log
 chance of the n-grams under that language: that of a background of the same characters out of order, the median of the
 learning rows when each is read in strides. Noise and languages that were not learned are no likelier.
 
 Cases: a null text, or one without a letter, gets `und` and score 0; long texts count whole; rows that repeat are
-predicted alike; with no learning row every text gets `und`; an empty table gives an empty result; other columns are not
+predicted alike to the last bit; with no learning row every text gets `und`; an empty table gives an empty result; other columns are not
 read; ties go to the language first by code point.
 """
 
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lexdep.llm.arrow_text import as_text, blocks, column, map_arrow, sums
+from lexdep.llm.arrow_text import as_text, blocks, column, map_arrow
 
 BUCKET_BITS = 15
 SIZES = (1, 2, 3)
@@ -33,6 +34,8 @@ UNKNOWN = "und"
 FOLDS, HELD_OUT = 4, 2
 #: A filter rejects texts whose best language has a smaller posterior chance.
 LEAST_SCORE = 0.5
+#: Characters whose n-grams are handled at once, and parts of a unit in which log chances are summed.
+CHUNK, UNITS = 100_000, 1 << 20
 #: Step of the histogram of mean log chances; the stride that puts a text's characters out of order.
 MEAN_STEP, STRIDE = 0.01, 7
 
@@ -58,24 +61,36 @@ def held_out(doc_id: Column, folds: int = FOLDS, rest: int = HELD_OUT) -> Column
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % folds == rest, F.lit(False))
 
 
-def ngrams(texts: list[str], bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Buckets of the n-grams of all texts, one size after another; for each size the number in each text; has a letter."""
-    lowered = [t.lower() for t in texts]
-    codes = np.frombuffer("".join(lowered).encode("utf-32-le", "surrogatepass"), np.uint32)
-    lengths = np.fromiter(map(len, lowered), np.int64, len(lowered))
-    ends = np.cumsum(lengths)
-    lettered = sums(is_letter()[codes].astype(np.int8), lengths) > 0
-    doc = np.repeat(np.arange(len(lengths), dtype=np.int32), lengths)
-    found, counts, rolling = [], [], np.zeros(len(codes), np.uint32)
-    for size in range(1, max(SIZES) + 1):
-        n = max(0, len(codes) - size + 1)
-        rolling = rolling[:n] * np.uint32(0x01000193) + codes[size - 1 : size - 1 + n] + np.uint32(size)
-        if size in SIZES:
-            whole = doc[:n] == doc[size - 1 : size - 1 + n]
-            found.append(((rolling * np.uint32(0x9E3779B1)) >> np.uint32(32 - bits))[whole])
-            counts.append(np.maximum(lengths - size + 1, 0))
-    assert not len(ends) or ends[-1] == len(codes)
-    return np.concatenate(found).astype(np.int32), np.concatenate(counts).reshape(len(SIZES), -1), lettered
+class Characters:
+    """The lower-cased characters of texts one after another, and their n-grams a chunk at a time."""
+
+    def __init__(self, texts: list[str]):
+        lowered = [t.lower() for t in texts]
+        self.lengths = np.fromiter(map(len, lowered), np.int64, len(lowered))
+        self.ends = np.cumsum(self.lengths)
+        self.codes = np.frombuffer("".join(lowered).encode("utf-32-le", "surrogatepass"), np.uint32)
+        assert not len(texts) or self.ends[-1] == len(self.codes)
+
+    def lettered(self) -> np.ndarray:
+        """Whether each text has a letter."""
+        found = np.zeros(len(self.lengths), bool)
+        for at in range(0, len(self.codes), CHUNK):
+            letters = at + np.flatnonzero(is_letter()[self.codes[at : at + CHUNK]])
+            found[np.searchsorted(self.ends, letters, "right")] = True
+        return found
+
+    def ngrams(self, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Bucket and text of the n-grams that begin in each chunk of characters, a size at a time; texts ascend."""
+        for at in range(0, len(self.codes), CHUNK):
+            codes = self.codes[at : at + CHUNK + max(SIZES) - 1]
+            doc = np.searchsorted(self.ends, np.arange(at, at + len(codes)), "right")
+            rolling = np.zeros(len(codes), np.uint32)
+            for size in range(1, max(SIZES) + 1):
+                n = max(0, len(codes) - size + 1)
+                rolling = rolling[:n] * np.uint32(0x01000193) + codes[size - 1 : size - 1 + n] + np.uint32(size)
+                if size in SIZES:
+                    whole = np.flatnonzero(doc[: min(n, CHUNK)] == doc[size - 1 : size - 1 + min(n, CHUNK)])
+                    yield ((rolling[whole] * np.uint32(0x9E3779B1)) >> np.uint32(32 - bits)).astype(np.int64), doc[whole]
 
 
 def _counted(bits: int):
@@ -87,8 +102,9 @@ def _counted(bits: int):
             texts = np.array(as_text(column(batch, "text")), object)
             for lang in dict.fromkeys(langs):
                 own = texts[langs == lang].tolist()
-                bucket, _, _ = ngrams(own, bits)
-                totals[lang] = totals.get(lang, 0) + np.bincount(bucket, minlength=1 << bits)
+                counts = totals.setdefault(lang, np.zeros(1 << bits, np.int64))
+                for bucket, _ in Characters(own).ngrams(bits):
+                    counts += np.bincount(bucket, minlength=1 << bits)
                 rows[lang] = rows.get(lang, 0) + len(own)
         for lang, counts in totals.items():
             seen = np.flatnonzero(counts)
@@ -112,10 +128,20 @@ def fit(docs: DataFrame, bits: int = BUCKET_BITS) -> LanguageModel:
 
 
 def _log_chances(texts: list[str], model: LanguageModel) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Log chance of each text's n-grams under each language, their number, whether the text has a letter."""
-    bucket, counts, lettered = ngrams(texts, int(np.log2(len(model.log_chance))))
-    # the sparse matrix has a row for each size and text, of unit values at the buckets
-    return sums(model.log_chance[bucket], counts.ravel()).reshape(len(SIZES), len(texts), -1).sum(0), counts.sum(0), lettered
+    """Log chance of each text's n-grams under each language, their number, whether the text has a letter.
+
+    The rows of the sparse matrix of n-grams by texts meet the matrix of log chances a chunk at a time, in whole units of
+    1 / UNITS: sums are exact, so equal texts score equally wherever they lie.
+    """
+    found = Characters(texts)
+    units = np.rint(model.log_chance * UNITS).astype(np.int64)
+    total, n = np.zeros((len(texts), len(model.names)), np.int64), np.zeros(len(texts), np.int64)
+    for bucket, doc in found.ngrams(int(np.log2(len(units)))):
+        if len(doc):
+            starts = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1])))
+            total[doc[starts]] += np.add.reduceat(units[bucket], starts, axis=0)
+            n[doc[starts]] += np.diff(np.concatenate((starts, [len(doc)])))
+    return total / UNITS, n, found.lettered()
 
 
 def _judged(texts: list[str], model: LanguageModel) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
