@@ -10,7 +10,7 @@ counting once) carry their log odds, and are then mixed into the language model;
 Labels come from a bounded sample of labelled rows that are not held out; the language model has every text's counts.
 
 Cases: a null or empty text has no words and gets the score of a text without any weight; without labelled rows of both kinds
-every score is 0; texts are read whole, disguised tokens of any length too;
+every score is 0; a text whose copies carry both labels counts as toxic; texts are read whole, disguised tokens of any length too;
 rows that repeat are scored alike; an empty table gives an empty result; other columns are not read.
 """
 
@@ -259,7 +259,7 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Toxici
     marked = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     sample = F.broadcast(marked.orderBy(order, "doc_id").limit(limit).withColumnRenamed("doc_id", "_labelled"))
     rows = docs.select("doc_id", "text").where("text is not null")
-    texts = cut(rows.join(sample, rows["doc_id"] == sample["_labelled"]).select("text", "toxic", F.xxhash64("text").alias("h")).dropDuplicates(["h"]).select("text", "toxic"))
+    texts = cut(rows.join(sample, rows["doc_id"] == sample["_labelled"]).select("text", "toxic", F.xxhash64("text").alias("h")).groupBy("h").agg(F.max("toxic").alias("toxic"), F.first("text").alias("text")).select("text", "toxic"))
 
     def spoken(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         reader = Reader(log_chance)
@@ -297,7 +297,7 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Toxici
         for batch in blocks(batches, "text"):
             yield pa.RecordBatch.from_arrays([pa.array(weight_sums(as_bytes(column(batch, "text")), reader, words, weights)), column(batch, "toxic")], ["x", "toxic"])
 
-    learnt = map_arrow(texts, summed, "x double, toxic int").toPandas()
+    learnt = map_arrow(texts, summed, "x double, toxic int").toPandas().sort_values(["x", "toxic"])  # sums must not hang on the rows' order
     return ToxicityModel(log_chance, words, weights, *_logistic(np.log1p(learnt["x"].to_numpy()), learnt["toxic"].to_numpy(float)))
 
 
