@@ -25,6 +25,8 @@ from lexdep.functions.durable import cut
 
 #: Longest context in characters.
 ORDER = 3
+#: Characters of a slice of a URL.
+SLICE = 256
 #: Strength of the shorter context.
 STRENGTH = 4.0
 #: Fixed: the 32 classes; digits are one, any character outside is '_'.
@@ -76,10 +78,16 @@ def folded(url: Column) -> Column:
 
 
 def substrings(rows: DataFrame, text: str, order: int) -> DataFrame:
-    """A row for each substring of 1 to order + 1 characters, as column gram."""
-    at = rows.withColumn("_at", F.explode(F.sequence(F.lit(1), F.length(text))))
-    room = F.least(F.lit(order + 1), F.length(text) - F.col("_at") + 1)
-    return at.withColumn("_len", F.explode(F.sequence(F.lit(1), room))).withColumn("gram", F.expr(f"substring({text}, _at, _len)")).drop("_at", "_len")
+    """A row for each substring of 1 to order + 1 characters, as column gram; the text itself is not carried along.
+
+    A text is cut into slices of SLICE characters, each with the order characters behind it, in one pass; substrings are
+    cut from the slices, so the work is linear in the text's length.
+    """
+    slices = F.regexp_extract_all(F.col(text), F.lit(f"(?s)(?=(.{{1,{SLICE + order}}})).{{1,{SLICE}}}"), F.lit(1))
+    sliced = rows.withColumn("_slice", F.explode(slices)).drop(text)
+    at = sliced.withColumn("_at", F.explode(F.sequence(F.lit(1), F.least(F.lit(SLICE), F.length("_slice")))))
+    room = F.least(F.lit(order + 1), F.length("_slice") - F.col("_at") + 1)
+    return at.withColumn("_len", F.explode(F.sequence(F.lit(1), room))).withColumn("gram", F.expr("substring(_slice, _at, _len)")).drop("_slice", "_at", "_len")
 
 
 def ratio_table(training: DataFrame, order: int = ORDER, strength: float = STRENGTH) -> DataFrame:
@@ -116,10 +124,11 @@ def ratio_table(training: DataFrame, order: int = ORDER, strength: float = STREN
 
 
 def ratio_scores(urls: DataFrame, table: DataFrame, order: int = ORDER) -> DataFrame:
-    """url and score: the log ratio a character, of each distinct row of urls (columns url, text)."""
+    """key and score: the log ratio a character, of each row of urls (columns key, text; key tells the rows apart)."""
     # an inner join would have Spark test every substring by the conditions that made the table
-    hits = substrings(urls.select("url", "text"), "text", order).join(F.broadcast(table), "gram", "left")
-    return hits.groupBy("url").agg(F.coalesce(F.sum(F.round("value", 9).cast("decimal(28,9)")).cast("double"), F.lit(0.0)).alias("total"), F.max(F.length("text")).alias("n")).select("url", (F.col("total") / F.col("n")).alias("score"))
+    hits = substrings(urls.select("key", "text"), "text", order).join(F.broadcast(table), "gram", "left")
+    # every character begins one substring of length 1
+    return hits.groupBy("key").agg(F.coalesce(F.sum(F.round("value", 9).cast("decimal(28,9)")).cast("double"), F.lit(0.0)).alias("total"), F.count_if(F.length("gram") == 1).alias("n")).select("key", (F.col("total") / F.col("n")).alias("score"))
 
 
 def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame:
@@ -131,12 +140,14 @@ def filter_urls(pages: DataFrame, rules: Sequence[UrlRule] = RULES) -> DataFrame
     balance = training.agg(F.count_if("good").alias("good"), F.count_if(~F.col("good")).alias("bad")).first()
     if not balance["good"] or not balance["bad"]:
         return judged.select("page_id", "host", "path", "rule", F.coalesce("decided", F.lit("allow")).alias("verdict"), F.lit(0.0).alias("score"))
-    distinct = judged.groupBy("url").agg(F.first("decided").alias("decided")).withColumn("text", folded(F.col("url")))
-    # URLs are few bytes and much work: deal them out anew, lest small partitions be joined into one
-    distinct = distinct.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    scores = cut(ratio_scores(distinct.where("url is not null"), ratio_table(training)))
-    scored = judged.join(scores, "url", "left").withColumn("score", F.coalesce("score", F.lit(0.0)))
-    spread = {r["decided"]: r for r in distinct.join(scores, "url").where("decided is not null").groupBy("decided").agg(F.avg("score").alias("mean"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("sd")).collect()}
+    known = judged.where("url is not null")
+    distinct = known.groupBy("url").agg(F.first("decided").alias("decided"))
+    # URLs are few bytes and much work: deal them out anew, lest small partitions be joined into one; a number stands for each
+    distinct = cut(distinct.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "url").withColumn("key", F.monotonically_increasing_id()))
+    scores = cut(ratio_scores(distinct.select("key", folded(F.col("url")).alias("text")), ratio_table(training)))
+    found = distinct.join(scores, "key").select(F.col("url").alias("_url"), F.col("decided").alias("_decided"), "score")
+    scored = known.join(found, F.col("url") == F.col("_url")).drop("_url", "_decided").unionByName(judged.where("url is null").withColumn("score", F.lit(0.0)))
+    spread = {r["decided"]: r for r in found.withColumnRenamed("_decided", "decided").where("decided is not null").groupBy("decided").agg(F.avg("score").alias("mean"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("sd")).collect()}
     good, bad = spread["allow"], spread["block"]
     width = good["sd"] + bad["sd"]
     bound = (good["mean"] * bad["sd"] + bad["mean"] * good["sd"]) / width if width else (good["mean"] + bad["mean"]) / 2

@@ -73,6 +73,21 @@ def test_urls(spark):
     assert {r["verdict"] for r in url_filters.filter_urls(pages.where("page_id = 3")).collect()} == {"allow"}
 
 
+def test_a_url_of_a_megabyte_takes_linear_time(spark):
+    import time
+
+    pages = spark.createDataFrame([(i, u) for i, u in enumerate(["http://x.com/en/a", "http://x.net/de/b", None, None])], "page_id long, url string")
+
+    def seconds(length):
+        long = spark.createDataFrame([(9, "http://a.b/" + "abcdefghij" * (length // 10)), (10, "http://a.b/é" + "🙂" * 300)], pages.schema)
+        began = time.perf_counter()
+        assert url_filters.filter_urls(pages.union(long)).count() == 6
+        return time.perf_counter() - began
+
+    seconds(100)
+    assert seconds(1_000_000) < 3 * seconds(100) + 30
+
+
 @pytest.mark.parametrize("stage", range(5))
 def test_stages(stage, spark, odd, labels, tmp_path):
     labels.write.parquet(f"{tmp_path}/labels.parquet")
@@ -91,8 +106,8 @@ def test_pipeline_against_brute_force(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     good = corpus_pipeline.language_stage(spark, corpus_pipeline.quality_stage(spark, docs, sf_dir), sf_dir)
     single = simhash_dedup.keep_one_of_each(good)
-    components = {r["component_id"] for r in simhash_dedup.near_duplicates(good).collect()}
-    assert {r["doc_id"] for r in single.collect()} == components
+    groups = simhash_dedup.near_groups(simhash_dedup.near_fingerprints(good)).groupBy("root").agg(F.min("least.id").alias("least"))
+    assert sorted(r["doc_id"] for r in single.collect()) == sorted(r["least"] for r in groups.collect())
     plan = source_mixing.plan(z := source_mixing.sized_rows(single))
     draws = sum(r["draws"] for r in source_mixing.mix(z, plan).collect())
     out = corpus_pipeline.run(spark, sf_dir)
