@@ -6,19 +6,28 @@ where its words stand one after the other. After each tag `spdx license identifi
 the end of the line is parsed as licence identifiers joined by and, or, with and brackets (with binds closest, then and, then or); its identifiers
 become labels. An expression that does not parse gives the identifiers that the list knows.
 
+An expression is evaluated too. Each term is a burden (0 permissive, 1 weak or excepted copyleft, 2 any other); or offers
+the lighter side, and binds to the heavier, with lightens a copyleft by one. The number of choices that an expression
+offers follows from sums and products; none is listed but the lightest. A text's choices multiply over its expressions
+(it must obey all), its burden is the heaviest of them.
+
 The score is the chance that at least one finding is right, 1 - product of (1 - weight of a label's best evidence).
 
-Cases: a null text is empty; no finding gives empty labels, null places and score 0; texts are scanned whole; rows that
+Cases: a null text is empty; no finding gives empty labels, null places and score 0; no
+expression gives null choices, burden and lightest; texts are scanned whole; rows that
 repeat are scanned alike; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 
 import ahocorasick
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -40,15 +49,17 @@ NOTICE_PHRASES = (
 )
 TAG = "spdx license identifier"
 BASE_WEIGHT, TAG_WEIGHT = 0.95, 0.99
+#: The greatest number of choices that a long can tell.
+MOST_TOLD = 2**63 - 1
 
 _WORD_BYTES = bytes(b | 0x20 if 0x41 <= b <= 0x5A else b if b >= 0x80 or 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A else 0x20 for b in range(256))
-_GAP = rb"[\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]"
-#: A tag by its words, as the automaton sees them, and the colon behind it.
-_TAGGED = re.compile(rb"(?i)(?:(?<=%b)|\A)spdx%b+license%b+identifier(?=%b|\Z)[ \t]*:?[ \t]*" % (_GAP, _GAP, _GAP, _GAP))
 _LINE_END = re.compile(rb"[\r\n]")
 _TOKEN = re.compile(r"\(|\)|[A-Za-z0-9.+:\-]+")
 _LABEL = re.compile(r"[a-z][a-z0-9]*(?:[.\-][a-z0-9]+)*\+?")
 _RANK = {"or": 1, "and": 2, "with": 3}
+_PERMISSIVE = re.compile(r"(mit|apache|bsd|isc|zlib|unlicense|cc0|bsl|boost|0bsd|ncsa|psf|python|cc-by)(-[0-9a-z.\-]*)?")
+_WEAK = re.compile(r"(lgpl|mpl|epl|cddl|ofl)(-[0-9a-z.\-]*)?\+?")
+_COPYLEFT = re.compile(r"(a?gpl|lgpl|mpl|epl|cddl)(-[0-9a-z.\-]*)?\+?")
 #: Families by which an identifier is known without an expression that parses.
 _KNOWN = re.compile(r"(mit|apache|gpl|lgpl|agpl|bsd|mpl|epl|isc|cc|cc0|bsl|unlicense|zlib|artistic|ofl|ncsa|psf|python)(?:[.\-].*)?\+?$")
 
@@ -104,37 +115,82 @@ def postfix(tokens: list[str]) -> list[str] | None:
     return out + held[::-1]
 
 
-def evaluate(expression: str) -> tuple[set[str], list[frozenset[str]]] | None:
-    """Labels of an expression, and the choices it offers: each a set of terms that hold together."""
+@dataclass(frozen=True)
+class Terms:
+    """What an expression says: its labels, how many choices it offers, the burden and the terms of the lightest one."""
+
+    labels: frozenset[str]
+    choices: int
+    burden: int
+    lightest: tuple[str, ...]
+
+
+def burden_of(term: str) -> int:
+    """Of one identifier, perhaps with an exception."""
+    name, _, exception = term.partition(" with ")
+    heavy = 0 if _PERMISSIVE.fullmatch(name) else 1 if _WEAK.fullmatch(name) else 2
+    return max(heavy - 1, 0) if exception and _COPYLEFT.fullmatch(name) else heavy
+
+
+def evaluate(expression: str) -> Terms | None:
+    """An expression's value; None if it is none."""
     order = postfix([t.lower() for t in _TOKEN.findall(expression)])
     if order is None:
         return None
-    labels: set[str] = set()
-    stack: list[list[frozenset[str]]] = []
+    stack: list[tuple[int, int, tuple[str, ...], str | None]] = []  # choices, burden, lightest, the identifier if it is just one
     for token in order:
         if token not in _RANK:
-            stack.append([frozenset([token])])
+            stack.append((1, burden_of(token), (token,), token))
             continue
         right, left = stack.pop(), stack.pop()
         if token == "or":
-            stack.append(left + right)
+            best = min(left, right, key=lambda s: (s[1], len(s[2]), s[2]))
+            stack.append((left[0] + right[0], best[1], best[2], None))
         elif token == "and":
-            if len(left) * len(right) > 64:  # the choices of a product are told up to that number; labels are whole
-                stack.append([frozenset().union(*left, *right)])
-            else:
-                stack.append([a | b for a in left for b in right])
+            stack.append((left[0] * right[0], max(left[1], right[1]), tuple(sorted({*left[2], *right[2]})), None))
         else:
-            if any(len(x) != 1 or len(next(iter(x)).split(" with ")) > 1 for x in (*left, *right)):
+            if left[3] is None or right[3] is None:
                 return None
-            stack.append([frozenset(f"{a} with {b}" for a in x for b in y) for x in left for y in right])
-    choices = stack.pop()
-    for choice in choices:
-        labels |= {term.split(" with ")[0] for term in choice}
-    return ({x for x in labels if _LABEL.fullmatch(x)}, choices)
+            term = f"{left[3]} with {right[3]}"
+            stack.append((1, burden_of(term), (term,), None))
+    exceptions = {i - 1 for i, t in enumerate(order) if t == "with"}  # an exception is no licence
+    labels = {t for i, t in enumerate(order) if t not in _RANK and i not in exceptions and _LABEL.fullmatch(t)}
+    choices, burden, lightest, _ = stack.pop()
+    return Terms(frozenset(labels), choices, burden, lightest)
+
 
+def choices_of(expression: str) -> Iterator[frozenset[str]]:
+    """All choices of an expression, one after the other, each a set of terms that hold together (some may be equal)."""
+    order = postfix([t.lower() for t in _TOKEN.findall(expression)])
+    if order is None or evaluate(expression) is None:
+        return
+    stack: list = []
+    for token in order:
+        if token in _RANK:
+            right, left = stack.pop(), stack.pop()
+            stack.append((token, left, right))
+        else:
+            stack.append(token)
+
+    def walk(tree) -> Iterator[frozenset[str]]:
+        if isinstance(tree, str):
+            yield frozenset([tree])
+        elif tree[0] == "or":
+            yield from walk(tree[1])
+            yield from walk(tree[2])
+        elif tree[0] == "with":
+            yield frozenset([f"{tree[1]} with {tree[2]}"])
+        else:
+            for a in walk(tree[1]):
+                for b in walk(tree[2]):
+                    yield a | b
+
+    yield from walk(stack[0])
 
-def longest_expression(text: str) -> set[str]:
-    """Labels of the longest run of tokens in front of the text that parses; else of the identifiers that are known."""
+
+def longest_expression(text: str) -> Terms:
+    """The value of the longest run of tokens in front of the text that parses; else the identifiers that are known, as if
+    joined by and."""
     tokens = (t for m in _TOKEN.finditer(text) if (t := m[0].lower().rstrip(".:")))
     read: list[str] = []
     whole: list[int] = []  # lengths of the runs that make an expression
@@ -165,53 +221,68 @@ def longest_expression(text: str) -> set[str]:
         else:
             bad = middle
     if found:
-        return found[0]
-    return {t for t in [*read, *tokens] if _KNOWN.fullmatch(t)}
+        return found
+    known = sorted({t for t in [*read, *tokens] if _KNOWN.fullmatch(t)})
+    return Terms(frozenset(known), int(bool(known)), max(map(burden_of, known), default=0), tuple(known))
 
 
-def tag_expressions(text: bytes) -> set[str]:
-    """Labels of the expressions behind all tags of a text, each up to the next tag or the end of its line."""
-    labels: set[str] = set()
-    tags = [m.span() for m in _TAGGED.finditer(text)]
-    for (_, start), (following, _) in zip(tags, [*tags[1:], (len(text), 0)], strict=True):
+def tag_expressions(text: bytes, line: bytes, tags: list[int]) -> list[Terms]:
+    """The expressions behind the tags, whose first words' numbers are given, each up to the next tag or the end of its
+    line. line: the text with a blank for every byte outside words."""
+    inside = np.frombuffer(line, np.uint8) != 0x20
+    edge = np.flatnonzero(np.diff(np.concatenate(([False], inside, [False])).view(np.int8)))
+    begins, ends = edge[::2], edge[1::2]
+    spans = [(int(begins[w]), int(ends[w + TAG.count(" ")])) for w in tags]
+    found = []
+    for (_, start), (following, _) in zip(spans, [*spans[1:], (len(text), 0)], strict=True):
         line_end = _LINE_END.search(text, start, following)
-        labels |= longest_expression(text[start : line_end.start() if line_end else following].decode("utf-8", "replace"))
-    return labels
+        behind = text[start : line_end.start() if line_end else following].decode("utf-8", "replace")
+        found.append(longest_expression(behind.lstrip(" \t").removeprefix(":")))
+    return [t for t in found if t.choices]
 
 
 def scan(text: bytes) -> tuple:
-    """n_words, n_base, first_word, last_word, base_labels, labels and score of one text."""
-    words = text.translate(_WORD_BYTES).split()
+    """n_words, n_base, first_word, last_word, base_labels, labels, score, choices, burden and lightest of one text."""
+    spaced = text.translate(_WORD_BYTES)
+    words = spaced.split()
     line = (b" " + b" ".join(words) + b" ").decode("latin-1")
     places: list[int] = []
+    tags: list[int] = []
     evidence: dict[str, float] = {}
     base: set[str] = set()
-    tagged, at, n = False, 0, 0
+    at, n = 0, 0
     for end, (length, meant) in automaton().iter(line):
         for label, weight, is_base in meant:
-            if not label:
-                tagged = True
+            if label and not is_base:
+                evidence[label] = max(evidence.get(label, 0), weight)
                 continue
-            evidence[label] = max(evidence.get(label, 0), weight)
-            if is_base:
-                start = end - length + 1
-                # A match may begin before the last one counted, if phrases of other lengths overlap.
-                n, at = (n + line.count(" ", at, start), start) if start >= at else (line.count(" ", 0, start), start)
+            start = end - length + 1
+            # A match may begin before the last one counted, if phrases of other lengths overlap.
+            n, at = (n + line.count(" ", at, start), start) if start >= at else (line.count(" ", 0, start), start)
+            if label:
+                evidence[label] = max(evidence.get(label, 0), weight)
                 places.append(n)
                 base.add(label)
-    if tagged:
-        for label in tag_expressions(text):
-            evidence[label] = max(evidence.get(label, 0), TAG_WEIGHT)
+            else:
+                tags.append(n)
+    terms = tag_expressions(text, spaced, tags) if tags else []
+    for label in {x for t in terms for x in t.labels}:
+        evidence[label] = max(evidence.get(label, 0), TAG_WEIGHT)
     doubt = 1.0
-    for weight in evidence.values():
-        doubt *= 1 - weight
-    return len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(evidence)), 1 - doubt
+    for label in sorted(evidence):
+        doubt *= 1 - evidence[label]
+    choices = min(math.prod(t.choices for t in terms), MOST_TOLD) if terms else None
+    lightest = ",".join(sorted({x for t in terms for x in t.lightest})) if terms else None
+    return (
+        len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(evidence)), 1 - doubt,
+        choices, max((t.burden for t in terms), default=None), lightest,
+    )
 
 
 def scan_licenses(docs: DataFrame) -> DataFrame:
     """doc_id and findings of every row of docs."""
-    kinds = {"n_words": "long", "n_base": "long", "first_word": "long", "last_word": "long", "base_labels": "string", "labels": "string", "score": "double"}
-    arrow = {"long": pa.int64(), "string": pa.string(), "double": pa.float64()}
+    kinds = {"n_words": "long", "n_base": "long", "first_word": "long", "last_word": "long", "base_labels": "string", "labels": "string", "score": "double", "choices": "long", "burden": "int", "lightest": "string"}
+    arrow = {"long": pa.int64(), "string": pa.string(), "double": pa.float64(), "int": pa.int32()}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in blocks(batches, "text"):

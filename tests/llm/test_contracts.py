@@ -159,8 +159,8 @@ def test_op6_phrases_and_expressions(spark, sf_dir, docs):
         assert r["base_labels"] == ",".join(sorted({x for _, x in at})) and set(filter(None, r["base_labels"].split(","))) <= set(filter(None, r["labels"].split(",")))
     assert license_scans.postfix("a or b and c".split()) == ["a", "b", "c", "and", "or"]
     assert license_scans.postfix("( a or b ) with".split()) is None
-    labels, choices = license_scans.evaluate("(MIT OR GPL-2.0-only WITH Classpath-exception-2.0) AND BSD-3-Clause")
-    assert labels == {"mit", "gpl-2.0-only", "bsd-3-clause"} and len(choices) == 2
+    terms = license_scans.evaluate("(MIT OR GPL-2.0-only WITH Classpath-exception-2.0) AND BSD-3-Clause")
+    assert terms.labels == {"mit", "gpl-2.0-only", "bsd-3-clause"} and terms.choices == 2 and terms.lightest == ("bsd-3-clause", "mit")
     assert license_scans.scan("// SPDX-License-Identifier: Apache-2.0 OR MIT\nunder the MIT license".encode())[5] == "apache-2.0,mit"
 
 
