@@ -3,12 +3,13 @@
 Every window of K characters has K - S + 1 inner substrings of S characters; it is an anchor if the least of their
 hashes stands first or last. Whether a window is one depends on its characters alone, so an edit moves no anchor outside
 it, and the anchors of a text glued from two parts are those of the parts and of the seam. A fingerprint is the sketch
-of the SKETCH smallest distinct anchor hashes; likeness estimates the Jaccard index of two anchor sets from the
-smallest hashes of their union (exact for sets of up to SKETCH anchors).
+of the SKETCH smallest distinct anchor hashes with their places. Matching is positional: likeness is the share of the
+smallest hashes of both sketches that both have and that keep their order.
 
 The neighbour of a document in the order of ids comes from equal steps between quantiles of the ids, as partitions of
 about ROWS_PER_PART rows, and from a second copy of each partition's first row in the partition before: texts
-are dealt once, and no task orders more than a partition.
+are dealt once. There are at most MOST_PARTS partitions, whose first ids the driver holds; beyond 16 million rows they
+grow instead, and Spark orders them on disk.
 
 Cases: a text without anchors, as one of fewer than K characters (null counts as empty), counts as one itself; texts are read whole; rows that repeat an
 id follow each other by their texts' hash; a row without an id has no next document: its prefix is empty and near_next 0; a
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 K, S, SKETCH = 16, 5, 64
 WINDOW = K - S + 1
 ROWS_PER_PART = 250
-QUANTILES, MOST_PARTS = 64, 65_536
+QUANTILES, MOST_PARTS = 256, 65_536
 
 
 def let(value: Column, body) -> Column:
@@ -43,18 +44,34 @@ def syncmers(text: Column) -> Column:
     return F.when(F.length(text) >= K, found).otherwise(F.array().cast("array<struct<p:int,a:int>>"))
 
 
-def sketch(hashes: Column, text: Column) -> Column:
-    """The smallest distinct hashes; the hash of the whole text if it has no anchor."""
-    return F.when(F.size(hashes) > 0, F.slice(F.sort_array(F.array_distinct(hashes)), 1, SKETCH)).otherwise(F.array(F.hash(text)))
+def sketch(anchors: Column, text: Column) -> Column:
+    """Array of (a, p): the smallest distinct anchor hashes, each with its first place; the hash of the whole text, at
+    place 0, if it has no anchor."""
+    least = lambda own: F.slice(F.sort_array(F.array_distinct(own["a"])), 1, SKETCH)
+    placed = lambda own: F.transform(least(own), lambda x: F.struct(x.alias("a"), F.element_at(own["p"], F.array_position(own["a"], x).cast("int")).alias("p")))
+    return F.when(F.size(anchors) > 0, let(anchors, placed)).otherwise(F.array(F.struct(F.hash(text).alias("a"), F.lit(0).alias("p"))))
 
 
-def likeness(a: Column, b: Column) -> Column:
-    """Estimated Jaccard index of the anchor sets of two sketches."""
-    return let(F.slice(F.sort_array(F.array_union(a, b)), 1, SKETCH), lambda u: F.size(F.array_intersect(F.array_intersect(u, a), b)) / F.size(u))
+def likeness(one: Column, other: Column) -> Column:
+    """Share of the least hashes of both sketches that both have and that stand in the same order in both texts.
+
+    Shared anchors are read in the order of the first text; one that stands before its predecessor in the second is out
+    of place and does not count. Without that rule the share estimates the Jaccard index of the anchor sets.
+    """
+    def matched(a: Column, b: Column) -> Column:
+        shared = lambda u: F.filter(a, lambda x: F.array_contains(u, x["a"]) & F.array_contains(b["a"], x["a"]))
+        places = lambda u: F.sort_array(F.transform(shared(u), lambda x: F.struct(x["p"].alias("x"), F.element_at(b["p"], F.array_position(b["a"], x["a"]).cast("int")).alias("y"))))
+        in_order = lambda s: F.size(F.filter(s["y"], lambda y, i: (i == 0) | (F.get(s["y"], i - 1) < y)))
+        least = F.slice(F.sort_array(F.array_union(a["a"], b["a"])), 1, SKETCH)
+        return let(least, lambda u: let(places(u), in_order) / F.size(u))
+
+    return matched(one, other)
 
 
 def printed(sketched: Column) -> Column:
-    return F.lower(F.array_join(F.transform(sketched, lambda x: F.lpad(F.hex(x.bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))), 8, "0")), ""))
+    """Eight hex digits of each hash and eight of its place."""
+    digits = lambda x: F.lpad(F.hex(x.cast("long").bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))), 8, "0")
+    return F.lower(F.array_join(F.transform(sketched, lambda x: F.concat(digits(x["a"]), digits(x["p"]))), ""))
 
 
 def with_next(docs: DataFrame) -> DataFrame:
@@ -73,11 +90,11 @@ def with_next(docs: DataFrame) -> DataFrame:
         width = F.coalesce(F.get(low, segment) - F.element_at(low, segment), F.lit(1))
         inside = F.floor((F.col("doc_id") - F.element_at(low, segment)).cast("double") / width * steps)
         part = (segment - 1) * steps + F.least(F.greatest(inside, F.lit(0)), F.lit(steps - 1))
-    # A row without an id has no place in the order; it stands anywhere, apart.
-    part = F.coalesce(part, F.pmod(F.xxhash64("text"), F.lit(max(1, steps * len(bounds))))).cast("long")
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), part.alias("part"))
+    # A row without an id has no place in the order; it stands anywhere, apart: dealt out by its place in the input.
+    anywhere = F.pmod(F.monotonically_increasing_id(), F.lit(max(1, steps * len(bounds))))
+    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.coalesce(part, anywhere).cast("long").alias("part"))
     # At most MOST_PARTS + QUANTILES rows: the first id of each part.
-    firsts = sorted((r["first"], r["part"]) for r in known.select("doc_id", part.alias("part")).groupBy("part").agg(F.min("doc_id").alias("first")).collect())
+    firsts = sorted((r["first"], r["part"]) for r in known.select("doc_id", part.cast("long").alias("part")).groupBy("part").agg(F.min("doc_id").alias("first")).collect())
     twins = [(first, firsts[i - 1][1], int(i == 0)) for i, (first, _) in enumerate(firsts)]
     table = F.broadcast(docs.sparkSession.createDataFrame(twins, "_first long, _part long, _turn int"))
     places = F.array_compact(F.array(
@@ -97,11 +114,12 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     sized = paired.withColumn("n_chars", F.length("text"))
     cut = F.floor(F.col("n_chars") / 4).cast("int")
     split = sized.withColumn("head_chars", F.col("n_chars") - cut).withColumn("prefix", F.substring(F.col("next_text"), F.lit(1), cut)).withColumn("head", F.substring(F.col("text"), F.lit(1), F.col("head_chars")))
-    found = split.withColumn("own", syncmers(F.col("text"))).withColumn("own_sketch", sketch(F.col("own")["a"], F.col("text")))
+    found = split.withColumn("own", syncmers(F.col("text"))).withColumn("own_sketch", sketch(F.col("own"), F.col("text")))
     seam = F.concat(F.substring(F.col("text"), F.greatest(F.lit(1), F.col("head_chars") - (K - 2)), F.least(F.lit(K - 1), F.col("head_chars"))), F.col("prefix"))
     seamed = found.withColumn("seam", syncmers(seam)).withColumn("edited", F.concat("head", "prefix"))
-    head_anchors = F.filter("own", lambda x: x["p"] + K <= F.col("head_chars"))["a"]
-    joined = seamed.withColumn("glued", F.concat(head_anchors, F.col("seam")["a"]))
+    head_anchors = F.filter("own", lambda x: x["p"] + K <= F.col("head_chars"))
+    before = F.greatest(F.lit(0), F.col("head_chars") - (K - 1))
+    joined = seamed.withColumn("glued", F.concat(head_anchors, F.transform("seam", lambda x: F.struct((x["p"] + before).alias("p"), x["a"].alias("a")))))
     sketched = joined.select(
         "doc_id", "part", "turn", "twin", "named", "h", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "own_sketch",
         sketch(F.col("glued"), F.col("edited")).alias("edited_sketch"),

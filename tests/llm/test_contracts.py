@@ -172,7 +172,7 @@ def test_op7_matches_direct_fingerprints(spark, sf_dir, docs):
         text, n = docs[i]["text"], len(docs[i]["text"])
         edited.append((i, text[: n - n // 4] + docs[nxt]["text"][: n // 4]))
         assert found[i]["n_chars"] == n and found[i]["edited_sha256"] == hashlib.sha256(edited[-1][1].encode()).hexdigest()
-    direct = spark.createDataFrame(edited, "doc_id long, text string").select("doc_id", syncmer_prints.printed(syncmer_prints.sketch(syncmer_prints.syncmers(F.col("text"))["a"], F.col("text"))).alias("f"))
+    direct = spark.createDataFrame(edited, "doc_id long, text string").select("doc_id", syncmer_prints.printed(syncmer_prints.sketch(syncmer_prints.syncmers(F.col("text")), F.col("text"))).alias("f"))
     assert all(found[r["doc_id"]]["edited_fingerprint"] == r["f"] for r in direct.collect())
     texts = Counter()
     for i, r in found.items():
