@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from lexdep.functions.durable import cut
 from lexdep.functions.ordering import key
 from lexdep.model import Attrs, OrderDep, Verdict, is_prefix, prefixes
-from lexdep.operators.small import SmallTable
+from lexdep.operators.small import CodedTable, gather
 from lexdep.operators.verdicts import judge
 
 #: Conflict rows up to this number are judged on the driver; more stay distributed.
@@ -60,9 +60,9 @@ def swaps_in_groups(conflicts: DataFrame, group: Attrs, attr: str, rhs: Attrs) -
 
 
 def grow_lhs(conflicts, lhs: Attrs, rhs: Attrs, free: Sequence[str], taken: Iterable[Attrs], options: ExpandOptions) -> set[Attrs]:
-    """All shortest extensions of lhs under which rhs has no violation on the conflicts (a SmallTable or a DataFrame)."""
+    """All shortest extensions of lhs under which rhs has no violation on the conflicts (a CodedTable or a DataFrame)."""
     taken, found, front = set(taken), set(), [lhs]
-    ask = conflicts.judge if isinstance(conflicts, SmallTable) else (lambda ods: judge(conflicts, ods))
+    ask = conflicts.judge if isinstance(conflicts, CodedTable) else (lambda ods: judge(conflicts, ods))
     while front:
         longer = [(*u, a) for u in front for a in free if a not in u and not any(is_prefix(t, (*u, a)) for t in taken | found)]
         longer = [u for u in longer if options.longest_lhs is None or len(u) <= options.longest_lhs]
@@ -80,22 +80,26 @@ def grow_lhs(conflicts, lhs: Attrs, rhs: Attrs, free: Sequence[str], taken: Iter
 def repair_by_expansion(rows: DataFrame, verdict: Verdict, attrs: Sequence[str], options: ExpandOptions | None = None) -> set[OrderDep]:
     """Valid dependencies from one that broke: left side grown, right side cut.
 
-    rows: what the verdict was judged on (local data and inserts, or everything), normalised.
+    rows: what the verdict was judged on (local data and inserts, or everything), normalised: a DataFrame or a CodedTable.
     """
     options = options or ExpandOptions()
     od = verdict.od
     rhs = od.rhs[: verdict.swap_free]
     results: set[OrderDep] = set()
     taken: set[Attrs] = set()
+    whole = None  # conflicts of the longest right side hold those of all shorter ones
     while rhs:
         if verdict.split_free >= len(rhs):
             results.add(OrderDep(od.lhs, rhs))
             break
         free = [a for a in attrs if a not in od.lhs and a not in rhs]
-        conflicts = conflict_rows(rows, od.lhs, rhs, [*od.lhs, *rhs, *free])
-        few = conflicts.limit(options.local_conflict_rows + 1).collect()
-        conflicts = SmallTable(few, [*od.lhs, *rhs, *free]) if len(few) <= options.local_conflict_rows else cut(conflicts)
-        grown = grow_lhs(conflicts, od.lhs, rhs, free, taken, options)
+        if isinstance(rows, CodedTable):
+            whole = (rows if whole is None else whole).conflicts(od.lhs, rhs)
+        else:
+            whole = cut(conflict_rows(rows if whole is None else whole, od.lhs, rhs, attrs))
+        count = whole.n if isinstance(whole, CodedTable) else whole.count()
+        conflicts = gather(whole, list(attrs), count=count) if not isinstance(whole, CodedTable) and count <= options.local_conflict_rows else whole
+        grown = grow_lhs(whole if conflicts is None else conflicts, od.lhs, rhs, free, taken, options)
         results |= {OrderDep(u, rhs) for u in grown}
         taken |= grown
         rhs = rhs[:-1]

@@ -1,9 +1,10 @@
 """Validation of order dependencies, their violations, and relatives.
 
 All right sides of one left side share a pass: an aggregate gives each key group its least and greatest right-side
-values, a range exchange lays the groups out in key order, a window inside each range compares neighbours, and one
-row a range goes to the driver, which compares the ranges' ends. Prefix lengths replace repeated checks of shorter
-right sides: the order of a list's prefix follows from the order of the list.
+values, groups are dealt by ranges of their keys, a window inside each range compares neighbours, and one row a range goes
+to the driver, which compares the ranges' ends. The ranges' bounds come from one bounded sample for all left sides, so a
+left side takes one scan and two exchanges. Prefix lengths replace repeated checks of shorter right sides: the order of a
+list's prefix follows from the order of the list.
 """
 
 from __future__ import annotations
@@ -11,15 +12,19 @@ from __future__ import annotations
 import math
 from collections.abc import Iterable, Sequence
 from concurrent.futures import ThreadPoolExecutor
+from datetime import timedelta
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Row, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from lexdep.functions.ordering import common_prefix, key, normalised
 from lexdep.model import Attrs, OrderDep, Verdict, by_lhs
 
 #: Jobs for different left sides that run side by side.
 PARALLEL_JOBS = 8
+#: Rows of the sample by which key ranges are cut, and most ranges.
+SAMPLE_ROWS, MOST_RANGES = 5_000, 512
 
 
 def comparable(value):
@@ -45,9 +50,43 @@ def key_groups(rows: DataFrame, lhs: Attrs, sides: Sequence[Attrs], marked: str
     return grouped.select(key(lhs).alias("_k"), *[c for c in grouped.columns if c.startswith("_")])
 
 
-def range_summaries(groups: DataFrame, lhs: Attrs, sides: Sequence[Attrs]) -> DataFrame:
+def key_bounds(sample: Sequence[Row], lhs: Attrs, ranges: int) -> list[tuple]:
+    """At most ranges - 1 distinct keys that part the sample's rows evenly; from a bounded sample."""
+    held = sorted((tuple(r[a] for a in lhs) for r in sample), key=comparable)
+    found: list[tuple] = []
+    for i in range(1, ranges if held else 0):
+        bound = held[i * len(held) // ranges]
+        if bound != held[0] and (not found or comparable(bound) > comparable(found[-1])):
+            found.append(bound)
+    return found
+
+
+def literal(value, kind) -> Column:
+    """A bound as a literal of its column's type; dates, and times without a zone, go by their text."""
+    if isinstance(kind, T.StructType):
+        return F.struct(*(literal(value[f.name], f.dataType).alias(f.name) for f in kind)) if value is not None else F.lit(None).cast(kind)
+    if isinstance(kind, T.ArrayType):
+        return F.array(*(literal(v, kind.elementType) for v in value)).cast(kind) if value is not None else F.lit(None).cast(kind)
+    own = value is None or isinstance(value, (bool, int, float, str, bytes, bytearray, timedelta)) or isinstance(kind, T.TimestampType)
+    return F.lit(value if own else str(value)).cast(kind)
+
+
+def key_literal(value: tuple, kinds: Sequence) -> Column:
+    return F.struct(*(literal(v, k).alias(f"k{i}") for i, (v, k) in enumerate(zip(value, kinds, strict=True))))
+
+
+def search(own: Column, lows: list[Column], first: int, last: int) -> Column:
+    """Position of the last bound that is not above own, as nested conditions."""
+    if last - first <= 1:
+        return F.lit(first)
+    middle = (first + last) // 2
+    return F.when(own < lows[middle], search(own, lows, first, middle)).otherwise(search(own, lows, middle, last))
+
+
+def range_summaries(groups: DataFrame, lhs: Attrs, sides: Sequence[Attrs], bounds: Sequence[tuple] = ()) -> DataFrame:
     """A row for each range of keys: its ends and, for each side, counts and prefix lengths over its groups."""
-    ranged = groups.repartitionByRange(F.col("_k")).withColumn("_range", F.spark_partition_id())
+    kinds = [f.dataType for f in groups.schema["_k"].dataType]
+    ranged = groups.withColumn("_range", search(F.col("_k"), [F.lit(None), *(key_literal(b, kinds) for b in bounds)], 0, len(bounds) + 1))
     order = Window.partitionBy("_range").orderBy("_k")
     carried = ranged.withColumn("_new0", F.lag("_new").over(order))
     for i in range(len(sides)):
@@ -65,11 +104,18 @@ def range_summaries(groups: DataFrame, lhs: Attrs, sides: Sequence[Attrs]) -> Da
     return carried.groupBy("_range").agg(*out)
 
 
-def _judge(rows: DataFrame, lhs: Attrs, ods: Sequence[OrderDep], marked: str | None) -> list[Verdict]:
+def bounds_sample(rows: DataFrame) -> list[Row]:
+    """At most SAMPLE_ROWS rows drawn evenly: one pass, and no task gives the driver more than that many."""
+    return rows.orderBy(F.rand(7)).limit(SAMPLE_ROWS).collect()
+
+
+def judge_side(rows: DataFrame, lhs: Attrs, ods: Sequence[OrderDep], marked: str | None, sample: Sequence[Row]) -> list[Verdict]:
+    """Verdicts on dependencies of one left side. sample: rows by which the ranges are cut; any will do for the verdicts."""
     sides = [od.rhs for od in ods]
     used = list(dict.fromkeys([*lhs, *(a for s in sides for a in s), *([marked] if marked else [])]))
     groups = key_groups(rows.select(*(f"`{a}`" for a in used)), lhs, sides, marked)
-    ends = sorted(range_summaries(groups, lhs, sides).collect(), key=lambda r: comparable(tuple(r["first_key"])))
+    ranges = min(MOST_RANGES, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    ends = sorted(range_summaries(groups, lhs, sides, key_bounds(sample, lhs, ranges)).collect(), key=lambda r: comparable(tuple(r["first_key"])))
     out = []
     for i, od in enumerate(ods):
         splits, swaps = sum(r[f"n_split{i}"] for r in ends), sum(r[f"n_swap{i}"] for r in ends)
@@ -84,11 +130,16 @@ def _judge(rows: DataFrame, lhs: Attrs, ods: Sequence[OrderDep], marked: str | N
     return out
 
 
-def judge(rows: DataFrame, ods: Iterable[OrderDep], marked: str | None = None) -> dict[OrderDep, Verdict]:
+def judge(rows: DataFrame, ods: Iterable[OrderDep], marked: str | None = None, sample: Sequence[Row] | None = None) -> dict[OrderDep, Verdict]:
     """Verdicts on rows that are already normalised. With a boolean column `marked`, only what involves a marked row counts."""
     grouped = by_lhs(ods)
+    if not grouped:
+        return {}
+    if sample is None:
+        used = sorted({a for x in grouped for a in x})
+        sample = bounds_sample(rows.select(*(f"`{a}`" for a in used)))
     with ThreadPoolExecutor(PARALLEL_JOBS) as pool:
-        found = pool.map(lambda item: _judge(rows, item[0], item[1], marked), grouped.items())
+        found = pool.map(lambda item: judge_side(rows, item[0], item[1], marked, sample), grouped.items())
         return {v.od: v for verdicts in found for v in verdicts}
 
 

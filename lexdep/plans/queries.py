@@ -260,8 +260,7 @@ def index_rows_orders(spark: SparkSession, sf: str) -> DataFrame:
     """The rows of an index that has taken the inserts by an append."""
     attrs = ("o_orderdate", "o_orderkey")
     built = index.build(P.split_base(spark, sf, "orders_cal").select(*attrs), attrs[:1], attrs, ensure_checkpoint_dir(spark), 1_000)
-    index.append(built, P.split_delta(spark, sf, "orders_cal").select(*attrs))
-    return spark.read.parquet(built.path).select(*attrs)
+    return index.append(built, P.split_delta(spark, sf, "orders_cal").select(*attrs)).rows(spark).select(*attrs)
 
 
 # Preparation.

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 import time
 from dataclasses import dataclass
 
@@ -10,8 +11,7 @@ from pyspark.sql import functions as F
 
 from lexdep.functions.durable import cut, ensure_checkpoint_dir
 from lexdep.functions.metrics import Metrics
-from lexdep.functions.ordering import normalised
-from lexdep.operators import batch, cover, index, maintain
+from lexdep.operators import batch, cover, index, maintain, verdicts
 from lexdep.operators.expand import ExpandOptions
 from lexdep.plans import projections as P
 
@@ -36,29 +36,33 @@ class Setting:
     share: bool = True
     instance_prune: bool = True
     closure: str = "closed"
-    longest: int = 3  # sides' length in the batch arm and of grown left sides
+    longest: int | None = None  # cap on sides in both arms, if any
     rows_per_bucket: int = 20_000
     tail: bool = False  # inserts are the last rows by the first attribute, not a random choice
+    seed: int | None = None  # attributes are a random projection of the pool, not its first ones
+    local: bool = True  # false: known dependencies are validated on all of base and inserts
 
 
 #: The sweeps, with the row numbers of tables of 600 thousand rows.
 SWEEPS = {
-    "base_ship": [Setting("ship_cal", d, 90_000, 5) for d in (200_000, 300_000, 400_000)],
-    "delta_ship": [Setting("ship_cal", 300_000, d, 5) for d in (30_000, 90_000, 150_000)],
-    "attrs_ship": [Setting("ship_cal", 300_000, 90_000, r) for r in (4, 5, 6)],
-    "base_star": [Setting("star", d, 90_000, 5) for d in (200_000, 300_000, 400_000)],
-    "delta_star": [Setting("star", 300_000, d, 5) for d in (30_000, 90_000, 150_000)],
-    "attrs_star": [Setting("star", 300_000, 90_000, r) for r in (4, 5, 6)],
-    "attrs_star_wide": [Setting("star", 300_000, 90_000, 7)],
+    "base_ship": [Setting("ship_cal", d, 90_000, 8) for d in (200_000, 300_000, 400_000)],
+    "delta_ship": [Setting("ship_cal", 300_000, d, 8) for d in (30_000, 60_000, 90_000, 120_000, 150_000)],
+    "attrs_ship": [Setting("ship_cal", 300_000, 90_000, r) for r in (5, 6, 7, 8, 9)],
+    "base_star": [Setting("star", d, 90_000, 9) for d in (200_000, 300_000, 400_000)],
+    "delta_star": [Setting("star", 300_000, d, 9) for d in (30_000, 60_000, 90_000, 120_000, 150_000)],
+    "attrs_star": [Setting("star", 300_000, 90_000, r) for r in (6, 7, 8, 9, 10)],
+    "random_ship": [Setting("ship_cal", 300_000, 90_000, 8, seed=i) for i in (1, 2, 3)],
+    "random_star": [Setting("star", 300_000, 90_000, 8, seed=i) for i in (1, 2, 3)],
     "locality": [Setting(p, d, 5_000, 5, rows_per_bucket=5_000, tail=True) for p in ("ship_cal", "star") for d in (100_000, 300_000, 500_000)],
-    "indexes": [Setting("ship_cal", 300_000, 90_000, 5, i) for i in ("cover", "every", "budget", "none")],
-    "ablations": [Setting("ship_cal", 300_000, 90_000, 5), Setting("ship_cal", 300_000, 90_000, 5, share=False), Setting("ship_cal", 300_000, 90_000, 5, instance_prune=False), Setting("ship_cal", 300_000, 90_000, 5, closure="paper")],
+    "indexes": [Setting("star", 300_000, 90_000, 9, i) for i in ("cover", "every", "budget", "none")],
+    "ablations": [Setting("ship_cal", 300_000, 90_000, 8, **o) for o in ({}, {"share": False}, {"instance_prune": False}, {"closure": "paper"}, {"local": False})],
 }
 
 
 def split(spark: SparkSession, sf_dir: str, s: Setting, scale: float = 1.0) -> tuple[DataFrame, DataFrame]:
     """Base and perturbed inserts over the setting's attributes, as tables."""
-    attrs, key = POOLS[s.projection][: s.n_attrs], P.PROJECTIONS[s.projection].key
+    pool, key = POOLS[s.projection], P.PROJECTIONS[s.projection].key
+    attrs = pool[: s.n_attrs] if s.seed is None else tuple(sorted(random.Random(s.seed).sample(pool, s.n_attrs), key=pool.index))
     rows = P.project(spark, sf_dir, s.projection)
     n_base, n_delta = int(s.n_base * scale), int(s.n_delta * scale)
     numbered = rows.withColumn("_row", F.xxhash64(*rows.columns))
@@ -84,29 +88,40 @@ def incremental(spark: SparkSession, base: DataFrame, delta: DataFrame, s: Setti
         weights = cover.prefix_weights(sigma, rows, distinct)
         chosen = cover.choose_every_lhs(sigma) if s.indexes == "every" else [e.prefix for e in cover.choose_cover(sigma, weights) if e.is_tight]
         chosen = cover.choose_with_budget(sigma, weights, len(chosen) + 2) if s.indexes == "budget" else chosen
-        sess.indexes = [index.build(normalised(base, attrs), a, attrs, ensure_checkpoint_dir(spark), s.rows_per_bucket) for a in chosen]
+        sess.indexes = [index.build(base, a, attrs, ensure_checkpoint_dir(spark), s.rows_per_bucket) for a in chosen]
+    built = sum(index.size_bytes(spark, i) for i in sess.indexes)
     began = time.perf_counter()
+    if not s.local:
+        verdicts.validate_full(base.unionByName(delta), sigma)
     changes = maintain.maintain_ods(sess, delta, closure=s.closure, share=s.share, options=ExpandOptions(instance_prune=s.instance_prune, longest_lhs=s.longest))
     maintain.apply_delta(sess, changes, delta)
     seconds = time.perf_counter() - began
-    out = {"seconds": round(seconds, 2), "indexes": len(sess.indexes), "buckets_read": sum(i.read["buckets"] for i in sess.indexes), "read_by_index": {",".join(i.attrs): [i.read["buckets"], len(i.buckets)] for i in sess.indexes}, "added": sum(c.sign == "+" for c in changes), "removed": sum(c.sign == "-" for c in changes)}
+    out = {"seconds": round(seconds, 2), "indexes": len(sess.indexes), "index_mb": round(built / 1e6, 1), "buckets_read": sum(i.read["buckets"] for i in sess.indexes), "read_by_index": {",".join(i.attrs): [i.read["buckets"], len(i.buckets)] for i in sess.indexes}, "added": sum(c.sign == "+" for c in changes), "removed": sum(c.sign == "-" for c in changes)}
     return out | {k: round(v, 2) for k, v in sess.metrics.seconds.items()} | dict(sess.metrics.counters), sess.sigma
 
 
-def compare(spark: SparkSession, sf_dir: str, s: Setting, scale: float = 1.0, plain_batch: bool = False) -> dict:
-    """Both arms on one setting: seconds, speed-up, and whether the results agree up to the length caps.
+def compare(spark: SparkSession, sf_dir: str, s: Setting, scale: float = 1.0, plain_batch: bool = False, runs: int = 1, seconds: float = 600.0) -> dict:
+    """Both arms on one setting, means of `runs`: seconds, speed-up, and whether the results agree (up to a length cap, if any).
 
-    The batch arm refutes candidates on a sample first; plain_batch times it without that too, as the comparator does.
+    The batch arm refutes candidates on a sample first and judges the rest on ranks gathered once. plain_batch times
+    discovery without either, every candidate on the table, as a comparator that knows neither; it is stopped after
+    `seconds`, and then "plain_batch_finished" is false and its time a lower bound.
     """
     base, delta = split(spark, sf_dir, s, scale)
+    caps = {"max_lhs": s.longest, "max_rhs": s.longest}
     sigma = batch.discover_batch(base, base.columns, s.longest, s.longest).minimal
-    inc, after = incremental(spark, base, delta, s, sigma)
+    done = [incremental(spark, base, delta, s, sigma) for _ in range(runs)]
+    inc, after = done[-1]
+    inc = {k: round(sum(d[0][k] for d in done) / runs, 2) if isinstance(v, float) else v for k, v in inc.items()}
     began = time.perf_counter()
-    truth = batch.rediscover(base, delta, base.columns, max_lhs=s.longest, max_rhs=s.longest)
-    seconds = time.perf_counter() - began
+    for _ in range(runs):
+        truth = batch.rediscover(base, delta, base.columns, **caps)
+    full = (time.perf_counter() - began) / runs
     began = time.perf_counter()
-    if plain_batch:
-        batch.rediscover(base, delta, base.columns, max_lhs=s.longest, max_rhs=s.longest, sample_rows=0)
-    plain = time.perf_counter() - began
-    capped = lambda ods: {o for o in ods if max(len(o.lhs), len(o.rhs)) <= s.longest}
-    return {"setting": f"{s.projection} D={s.n_base} delta={s.n_delta} R={s.n_attrs} {s.indexes}{' tail' * s.tail}", "sigma": len(sigma), "batch_seconds": round(seconds, 2), "plain_batch_seconds": round(plain, 2) if plain_batch else None, "speed_up": round(seconds / max(inc["seconds"], 1e-9), 2), "speed_up_on_plain": round(plain / max(inc["seconds"], 1e-9), 2) if plain_batch else None, "missing": len(truth.minimal - capped(after)), "extra": len(capped(after) - truth.minimal), **inc}
+    plain = batch.rediscover(base, delta, base.columns, sample_rows=0, gathered=False, seconds=seconds, **caps) if plain_batch else None
+    long = time.perf_counter() - began
+    capped = lambda ods: {o for o in ods if not s.longest or max(len(o.lhs), len(o.rhs)) <= s.longest}
+    told = {"setting": f"{s.projection} D={s.n_base} delta={s.n_delta} R={s.n_attrs} {s.indexes}{' tail' * s.tail}{'' if s.seed is None else f' seed {s.seed}'}", "sigma": len(sigma), "batch_seconds": round(full, 2), "batch_judged": truth.judged, "speed_up": round(full / max(inc["seconds"], 1e-9), 2)}
+    if plain:
+        told |= {"plain_batch_seconds": round(long, 2), "plain_batch_finished": plain.finished, "plain_batch_judged": plain.judged, "speed_up_on_plain": round(long / max(inc["seconds"], 1e-9), 2)}
+    return told | {"missing": len(truth.minimal - capped(after)), "extra": len(capped(after) - truth.minimal), **inc}

@@ -9,20 +9,31 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from lexdep.functions.durable import cut
 from lexdep.functions.shipping import ship
 from lexdep.operators.maintain import Session, apply_delta, maintain_ods
+from lexdep.streaming.store import SessionStore
 
 
-def maintain_stream(source: DataFrame, sess: Session, checkpoint: str, **options):
+def maintain_stream(source: DataFrame, sess: Session, checkpoint: str, store: SessionStore | None = None, **options):
     """Starts a query that maintains the session's dependencies by each micro-batch of inserts.
 
-    The batch id is stored with the version it made: a batch that comes again changes nothing.
+    With a store the state survives a restart: each batch continues from the store's latest version and ends in one change
+    of its manifest, and a batch that comes again changes nothing. Without one the session itself is changed; it lives as
+    long as the driver.
     """
     def on_batch(batch: DataFrame, batch_id: int) -> None:
-        if batch_id in sess.seen_batches or batch.isEmpty():
+        if batch.isEmpty():
             return
-        kept = batch.persist()
-        apply_delta(sess, maintain_ods(sess, kept, **options), kept, batch_id)
+        own = store.load() if store else sess
+        if batch_id in own.seen_batches or (store and batch_id <= max(own.seen_batches)):
+            return
+        kept = cut(batch)  # the base goes on reading it
+        changes = maintain_ods(own, kept, **options)
+        if store:
+            store.apply(own, changes, kept, batch_id)
+        else:
+            apply_delta(own, changes, kept, batch_id)
 
     return source.writeStream.foreachBatch(on_batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -167,7 +167,7 @@ def test_index_reads_only_touched_buckets(spark, tmp_path):
         assert got.count() < 8 * size and got.where("x between 9999 and 10002").count() == 4
         assert "_bucket" in str(got._jdf.queryExecution().executedPlan()) and "PartitionFilters: [_bucket" in str(got._jdf.queryExecution().executedPlan())
         where = {r["x"]: r["_bucket"] for r in index.numbered(built, delta).collect()}
-        own = {r["x"]: r["_bucket"] for r in spark.read.parquet(built.path).where("x in (10000, 10001, 0)").collect()}
+        own = {r["x"]: r["_bucket"] for r in built.rows(spark).where("x in (10000, 10001, 0)").collect()}
         assert where[10_000] == own[10_000] and where[-5] == own[0]
     assert index.pick([built], ("x", "y")) is built and index.pick([built], ("y",)) is None
     assert sum(b.rows for b in index.compact(built, spark, str(tmp_path), 5000).buckets) == 20_000
@@ -188,8 +188,10 @@ def test_cover_is_within_the_bound():
 def test_plans_do_not_gather_data_in_one_task(spark):
     rows = P.project(spark, "/root/testdata/sf0.001", "orders_cal")
     groups = verdicts.key_groups(rows, ("o_orderdate",), [("order_month",)])
-    facts = plan_facts(verdicts.range_summaries(groups, ("o_orderdate",), [("order_month",)]))
-    assert facts["Exchange SinglePartition"] == 0 and facts["CartesianProduct"] == 0 and facts["Exchange rangepartitioning"] >= 1
+    bounds = verdicts.key_bounds(verdicts.bounds_sample(rows), ("o_orderdate",), 8)
+    facts = plan_facts(verdicts.range_summaries(groups, ("o_orderdate",), [("order_month",)], bounds))
+    assert len(bounds) == 7 and facts["Exchange SinglePartition"] == 0 and facts["CartesianProduct"] == 0
+    assert facts["Exchange hashpartitioning"] == 2 and facts["Exchange rangepartitioning"] == 0  # by key, then by range
 
 
 def test_nulls_nan_zero_and_types(spark):
