@@ -8,13 +8,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> str:
-    """The checkpoint folder in force: the session's own, else spark.checkpoint.dir, else a temporary one.
+    """The checkpoint folder in force: the session's own, else spark.checkpoint.dir, else, on a local master, a temporary one.
 
-    The temporary folder serves single-machine runs only; a cluster names a shared folder in spark.checkpoint.dir.
+    On a cluster a folder of one machine would lose what other machines read; without a shared folder this raises.
     """
     context = spark.sparkContext
     if not context.getCheckpointDir():
         shared = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
+        if not shared and not context.master.startswith("local"):
+            raise ValueError("name a folder that all executors share in spark.checkpoint.dir")
         context.setCheckpointDir(shared or tempfile.mkdtemp(prefix="lexdep-checkpoint-"))
     return context.getCheckpointDir()
 
@@ -23,3 +25,9 @@ def cut(df: DataFrame) -> DataFrame:
     """df computed once and reread from the shared checkpoint folder, so a lost executor costs no recomputation."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def discard(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of intermediate rows, wherever it lies."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
