@@ -11,7 +11,7 @@ import uuid
 from lexdep import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from lexdep.functions.durable import ensure_checkpoint_dir
+from lexdep.functions.durable import discard, ensure_checkpoint_dir
 from lexdep.llm import byte_bpe, language_id, quality_rules, simhash_dedup, source_mixing
 
 
@@ -28,7 +28,7 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays, the one with the smallest id."""
+    """One document of each group of near-duplicates (five-word shingles, similarity of 0.8 and more) stays: the smallest id's."""
     return simhash_dedup.keep_one_of_each(docs)
 
 
@@ -53,10 +53,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The rows of the last stage over all documents."""
+    """The rows of the last stage over all documents; a stage's folder goes once the next has read it."""
     folder = f"{ensure_checkpoint_dir(spark)}/pipeline-{uuid.uuid4().hex}"
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for i, (_, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{i}")
+        if i:
+            discard(spark, f"{folder}/{i - 1}")
         docs = spark.read.parquet(f"{folder}/{i}")
     return docs
