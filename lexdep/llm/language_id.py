@@ -83,7 +83,9 @@ class Characters:
         """Bucket and text of the n-grams that begin in each chunk of characters, a size at a time; texts ascend."""
         for at in range(0, len(self.codes), CHUNK):
             codes = self.codes[at : at + CHUNK + max(SIZES) - 1]
-            doc = np.searchsorted(self.ends, np.arange(at, at + len(codes)), "right")
+            first, last = np.searchsorted(self.ends, [at, at + len(codes)], "right")
+            own = np.minimum(self.ends[first : last + 1], at + len(codes)) - np.maximum(self.ends[first : last + 1] - self.lengths[first : last + 1], at)
+            doc = np.repeat(np.arange(first, first + len(own)), own)
             rolling = np.zeros(len(codes), np.uint32)
             for size in range(1, max(SIZES) + 1):
                 n = max(0, len(codes) - size + 1)

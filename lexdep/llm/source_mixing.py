@@ -162,8 +162,9 @@ def mix(sized: DataFrame, found: list[SourceQuota], shards: int = SHARDS) -> Dat
     return _dealt(sized, found, shards).select("doc_id", "size", "source_size", "target", (F.col("size") * draws).alias("taken"), draws.alias("draws"), "block", "shards")
 
 
-def materialise(docs: DataFrame, found: list[SourceQuota], shards: int = SHARDS) -> DataFrame:
-    """The rows of docs, all columns, as often as they are drawn, grouped by shard and shuffled inside it.
+def materialise(docs: DataFrame, found: list[SourceQuota], shards: int = SHARDS, told: str | None = None) -> DataFrame:
+    """The rows of docs, all columns, as often as they are drawn, grouped by shard and shuffled inside it. told: name of a
+    further column with the shard.
 
     Draws follow from the id and a row a source, so texts are dealt once and nothing is joined to them but that row.
     """
@@ -173,4 +174,4 @@ def materialise(docs: DataFrame, found: list[SourceQuota], shards: int = SHARDS)
     copies = _dealt(rows, found, shards).select("_doc", "key", F.posexplode("shards").alias("_copy", "_shard"))
     dealt = copies.withColumn("_order", F.xxhash64("key", "_copy"))
     spread = dealt.repartition(parts, F.col("_shard"), F.pmod(F.col("_order"), F.lit(max(1, -(-2 * parts // shards)))))
-    return spread.sortWithinPartitions("_shard", "_order").select(*(F.col(f"_doc.`{c}`").alias(c) for c in names))
+    return spread.sortWithinPartitions("_shard", "_order").select(*(F.col(f"_doc.`{c}`").alias(c) for c in names), *([F.col("_shard").alias(told)] if told else []))

@@ -32,24 +32,37 @@ def let(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
+def placed(upper: Column, lower: Column) -> Column:
+    """Two ints as one long that sorts by the first, then by the second, which is not negative."""
+    return F.shiftleft(upper.cast("long"), 32).bitwiseOR(lower.cast("long"))
+
+
+def upper(x: Column) -> Column:
+    return F.shiftright(x, 32)
+
+
+def lower(x: Column) -> Column:
+    return x.bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))
+
+
 def syncmers(text: Column) -> Column:
-    """Array of (p, a): place from 0 and hash of each anchor of a text that is not null, in order."""
+    """Each anchor of a text that is not null, in order, as one long: its hash above, its place from 0 below (see placed)."""
     inner = F.transform(F.regexp_extract_all(text, F.lit("(?s)(?=(.{%d}))." % S), F.lit(1)), lambda x: F.hash(x))
     at = lambda h, i, k: F.get(h, i + k)
     # plain element reads: slicing out each window and taking its minimum costs twice as much
     edge = lambda h, i: F.least(F.get(h, i), at(h, i, WINDOW - 1)) <= F.least(*(at(h, i, k) for k in range(1, WINDOW - 1)))
-    anchor = lambda h, i: F.struct(i.alias("p"), F.hash(F.get(h, i), at(h, i, S), at(h, i, 2 * S), at(h, i, WINDOW - 1)).alias("a"))
+    anchor = lambda h, i: placed(F.hash(F.get(h, i), at(h, i, S), at(h, i, 2 * S), at(h, i, WINDOW - 1)), i)
     places = lambda h: F.filter(F.sequence(F.lit(0), F.size(h) - WINDOW), lambda i: edge(h, i))
     found = let(inner, lambda h: F.transform(places(h), lambda i: anchor(h, i)))
-    return F.when(F.length(text) >= K, found).otherwise(F.array().cast("array<struct<p:int,a:int>>"))
+    return F.when(F.length(text) >= K, found).otherwise(F.array().cast("array<long>"))
 
 
 def sketch(anchors: Column, text: Column) -> Column:
-    """Array of (a, p): the smallest distinct anchor hashes, each with its first place; the hash of the whole text, at
-    place 0, if it has no anchor."""
-    least = lambda own: F.slice(F.sort_array(F.array_distinct(own["a"])), 1, SKETCH)
-    placed = lambda own: F.transform(least(own), lambda x: F.struct(x.alias("a"), F.element_at(own["p"], F.array_position(own["a"], x).cast("int")).alias("p")))
-    return F.when(F.size(anchors) > 0, let(anchors, placed)).otherwise(F.array(F.struct(F.hash(text).alias("a"), F.lit(0).alias("p"))))
+    """The anchors of the smallest distinct hashes, each at its first place; the hash of the whole text, at place 0, if it
+    has no anchor."""
+    first = lambda s: F.filter(s, lambda x, i: (i == 0) | (upper(F.get(s, i - 1)) != upper(x)))
+    least = F.slice(let(F.sort_array(anchors), first), 1, SKETCH)
+    return F.when(F.size(anchors) > 0, least).otherwise(F.array(placed(F.hash(text), F.lit(0))))
 
 
 def likeness(one: Column, other: Column) -> Column:
@@ -58,20 +71,21 @@ def likeness(one: Column, other: Column) -> Column:
     Shared anchors are read in the order of the first text; one that stands before its predecessor in the second is out
     of place and does not count. Without that rule the share estimates the Jaccard index of the anchor sets.
     """
-    def matched(a: Column, b: Column) -> Column:
-        shared = lambda u: F.filter(a, lambda x: F.array_contains(u, x["a"]) & F.array_contains(b["a"], x["a"]))
-        places = lambda u: F.sort_array(F.transform(shared(u), lambda x: F.struct(x["p"].alias("x"), F.element_at(b["p"], F.array_position(b["a"], x["a"]).cast("int")).alias("y"))))
-        in_order = lambda s: F.size(F.filter(s["y"], lambda y, i: (i == 0) | (F.get(s["y"], i - 1) < y)))
-        least = F.slice(F.sort_array(F.array_union(a["a"], b["a"])), 1, SKETCH)
-        return let(least, lambda u: let(places(u), in_order) / F.size(u))
+    hashes = lambda sketched: F.transform(sketched, upper)
+    in_order = lambda s: F.size(F.filter(s, lambda x, i: (i == 0) | (lower(F.get(s, i - 1)) < lower(x))))
+
+    def matched(a: Column, b: Column, own: Column, least: Column) -> Column:
+        place = lambda x: lower(F.element_at(b, F.array_position(own, upper(x)).cast("int")))
+        shared = F.filter(a, lambda x: (upper(x) <= F.element_at(least, -1)) & F.array_contains(own, upper(x)))
+        return let(F.sort_array(F.transform(shared, lambda x: placed(lower(x), place(x)))), in_order) / F.size(least)
 
-    return matched(one, other)
+    least = F.slice(F.sort_array(F.array_union(hashes(one), hashes(other))), 1, SKETCH)
+    return let(one, lambda a: let(other, lambda b: let(hashes(b), lambda own: let(least, lambda u: matched(a, b, own, u)))))
 
 
 def printed(sketched: Column) -> Column:
     """Eight hex digits of each hash and eight of its place."""
-    digits = lambda x: F.lpad(F.hex(x.cast("long").bitwiseAND(F.lit(0xFFFFFFFF).cast("long"))), 8, "0")
-    return F.lower(F.array_join(F.transform(sketched, lambda x: F.concat(digits(x["a"]), digits(x["p"]))), ""))
+    return F.lower(F.array_join(F.transform(sketched, lambda x: F.lpad(F.hex(x), 16, "0")), ""))
 
 
 def with_next(docs: DataFrame) -> DataFrame:
@@ -117,9 +131,9 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     found = split.withColumn("own", syncmers(F.col("text"))).withColumn("own_sketch", sketch(F.col("own"), F.col("text")))
     seam = F.concat(F.substring(F.col("text"), F.greatest(F.lit(1), F.col("head_chars") - (K - 2)), F.least(F.lit(K - 1), F.col("head_chars"))), F.col("prefix"))
     seamed = found.withColumn("seam", syncmers(seam)).withColumn("edited", F.concat("head", "prefix"))
-    head_anchors = F.filter("own", lambda x: x["p"] + K <= F.col("head_chars"))
-    before = F.greatest(F.lit(0), F.col("head_chars") - (K - 1))
-    joined = seamed.withColumn("glued", F.concat(head_anchors, F.transform("seam", lambda x: F.struct((x["p"] + before).alias("p"), x["a"].alias("a")))))
+    head_anchors = F.filter("own", lambda x: lower(x) + K <= F.col("head_chars"))
+    before = F.greatest(F.lit(0), F.col("head_chars") - (K - 1))  # where the seam begins; it adds to the places below
+    joined = seamed.withColumn("glued", F.concat(head_anchors, F.transform("seam", lambda x: x + before)))
     sketched = joined.select(
         "doc_id", "part", "turn", "twin", "named", "h", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "own_sketch",
         sketch(F.col("glued"), F.col("edited")).alias("edited_sketch"),
