@@ -123,8 +123,8 @@ def append(index: ListIndex, delta: DataFrame, folder: str | None = None) -> Lis
         placed = rows.withColumn("_bucket", F.lit(0))
     else:
         placed = numbered(index, rows).drop("_first")
-    # several tasks a bucket: inserts in key order all go to the last ones
-    spread = placed.repartition("_bucket", F.pmod(F.xxhash64(*index.columns), F.lit(8)))
+    # inserts in key order all go to the last buckets: Spark splits what is too much for a task and joins what is little
+    spread = placed.hint("rebalance", "_bucket")
     spread.write.mode("overwrite").partitionBy("_bucket").parquet(f"{index.path}/_batch={batch}")
     held = {b.number: b for b in index.buckets}
     if not placed.isEmpty():

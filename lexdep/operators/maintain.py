@@ -124,6 +124,14 @@ class LocalData:
                     self._tables[source] = gather(self._read(source, self.sess.attrs), self.sess.attrs, "_new", near + self._count) if self.gathered else None
             return self._tables[source]
 
+    def base_table(self) -> CodedTable | None:
+        """The gathered base, if a source that holds all of it has been gathered."""
+        for source, table in self._tables.items():
+            index = self.sess.indexes[source[0]] if source else None
+            if table is not None and (index is None or len(ix.touched_buckets(index, self.delta, source[1])) == len(index.buckets)):
+                return table.unmarked()
+        return None
+
     def bounds(self) -> list:
         """Rows by which ranges of keys are cut."""
         with self._lock:
@@ -236,11 +244,13 @@ def maintain_ods(sess: Session, delta: DataFrame, closure: str = "closed", minim
         delta.unpersist()
 
 
-def valid_on_base(sess: Session, ods: Iterable[OrderDep]) -> set[OrderDep]:
+def valid_on_base(sess: Session, ods: Iterable[OrderDep], local: LocalData) -> set[OrderDep]:
     """Those that hold on the base. A sample refutes what it can; the rest is judged on all rows, which metrics tell."""
     ods = set(ods)
     if not ods:
         return set()
+    if (held := local.base_table()) is not None:
+        return {od for od, v in judge_coded(sess.base.sparkSession, held, ods).items() if v.is_valid}
     rows = sess.rows()
     sample = SmallTable(even_sample(rows, SAMPLE_ROWS), sess.attrs)
     ods = {v.od for v in sample.judge(ods).values() if v.is_valid}
@@ -276,7 +286,7 @@ def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, m
     m.add("candidates", len(candidates))
     m.add("inherited", len(inherited))
     with m.phase("validate"):
-        unsure = valid_on_base(sess, (c.od for c in candidates.values() if c.needs_base and c.od not in inherited))
+        unsure = valid_on_base(sess, (c.od for c in candidates.values() if c.needs_base and c.od not in inherited), local)
     asked = [od for od, c in candidates.items() if od not in inherited and (not c.needs_base or od in unsure)]
     verdicts |= delta_validate(sess, delta, asked, local)
 

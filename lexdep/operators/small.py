@@ -29,10 +29,11 @@ _CODABLE = (T.NumericType, T.StringType, T.BinaryType, T.DateType, T.TimestampTy
 
 
 class CodedTable:
-    """Rows as ranks, a column an attribute; new marks rows, if only what involves a marked row counts."""
+    """Rows as ranks, a column an attribute; new marks rows, if only what involves a marked row counts; old tells which rows
+    stand for an unmarked one too."""
 
-    def __init__(self, codes: dict[str, np.ndarray], new: np.ndarray | None = None):
-        self.codes, self.new = codes, new
+    def __init__(self, codes: dict[str, np.ndarray], new: np.ndarray | None = None, old: np.ndarray | None = None):
+        self.codes, self.new, self.old = codes, new, old
         self.attrs = tuple(codes)
         self.n = len(next(iter(codes.values()), ()))
         self.sizes = {a: int(c.max()) + 1 if len(c) else 1 for a, c in codes.items()}
@@ -83,6 +84,10 @@ class CodedTable:
     def judge(self, ods: Iterable[OrderDep]) -> dict[OrderDep, Verdict]:
         return {od: self.verdict(od) for own in by_lhs(ods).values() for od in own}
 
+    def unmarked(self) -> CodedTable:
+        """The table without its marked rows."""
+        return self if self.old is None else CodedTable({a: c[self.old] for a, c in self.codes.items()})
+
     def conflicts(self, lhs: Attrs, rhs: Attrs) -> CodedTable:
         """The rows of the groups of lhs that differ on rhs; marks are left out."""
         if not self.n:
@@ -145,8 +150,10 @@ def distinct_rows(table: CodedTable) -> CodedTable:
     key = table.keys(table.attrs)[-1]
     order = np.argsort(key)
     starts = np.flatnonzero(np.concatenate(([True], key[order][1:] != key[order][:-1])))
-    new = None if table.new is None else np.logical_or.reduceat(table.new[order], starts)
-    return CodedTable({a: c[order[starts]] for a, c in table.codes.items()}, new)
+    codes = {a: c[order[starts]] for a, c in table.codes.items()}
+    if table.new is None:
+        return CodedTable(codes)
+    return CodedTable(codes, np.logical_or.reduceat(table.new[order], starts), np.logical_or.reduceat(~table.new[order], starts))
 
 
 def dealt(spark: SparkSession, shared, items: Sequence, work: Callable, weight: int) -> list:

@@ -63,7 +63,7 @@ BASE_RULE, DELTA_RULE = "{key} % 10 <> 9", "{key} % 10 = 9"
 PERTURBED = {
     "orders_cal": {"order_month": "order_month - case when o_orderkey % 97 = 0 then 2 else 0 end", "price_band": "price_band + case when o_orderkey % 89 = 0 then 1 else 0 end"},
     "ship_cal": {"ship_month": "ship_month - case when l_orderkey % 97 = 0 then 2 else 0 end", "qty_band": "qty_band + case when l_orderkey % 89 = 0 then 1 else 0 end"},
-    "star": {"ship_month": "ship_month - case when l_orderkey % 97 = 0 then 2 else 0 end"},
+    "star": {"ship_month": "ship_month - case when l_orderkey % 97 = 0 then 2 else 0 end", "order_month": "order_month - case when l_orderkey % 97 = 0 then 2 else 0 end"},
     "events": {"event_day": "event_day - case when event_id % 97 = 0 then 2 else 0 end", "value_band": "value_band + case when event_id % 89 = 0 then 1 else 0 end"},
 }
 

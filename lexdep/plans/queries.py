@@ -15,6 +15,7 @@ from lexdep.operators import batch, cover, enrich, expand, index, local_data, ma
 from lexdep.operators.sorting import order_by_reduce
 from lexdep.plans import projections as P
 from lexdep.plans import sqlgen as S
+from lexdep.plans import views
 from lexdep.sources.tables import read_table
 from lexdep.streaming import monitors
 
@@ -71,8 +72,7 @@ query("validate_vec_elements", S.verdicts_sql("select vec_id, label, embedding[1
 _BAND = OrderDep.of("price_band->o_totalprice")
 query("splits_price_band", f"select price_band, count(*)::bigint as n_rows from ({P.project_sql('orders_cal')}) group by 1 having min(o_totalprice) <> max(o_totalprice)")(lambda spark, sf: verdicts.split_groups(P.project(spark, sf, "orders_cal"), _BAND))
 _SWAP = OrderDep.of("o_orderkey->o_orderdate")
-query("swaps_orders", "select 'o_orderkey->o_orderdate' as od_id, 'swap' as kind, left_rid, right_rid from (select lag(o_orderkey) over w as left_rid, o_orderkey as right_rid, lag(o_orderdate) over w as before, o_orderdate from orders window w as (order by o_orderkey)) where before > o_orderdate order by right_rid limit 100")(lambda spark, sf: verdicts.violations(read_table(spark, sf, "orders"), _SWAP, "o_orderkey", "swap", 100))
-query("all_swaps_orders", "select 'o_orderkey->o_orderdate' as od_id, 'swap' as kind, left_rid, right_rid from (select lag(o_orderkey) over w as left_rid, o_orderkey as right_rid, lag(o_orderdate) over w as before, o_orderdate from orders window w as (order by o_orderkey)) where before > o_orderdate")(lambda spark, sf: verdicts.violations(read_table(spark, sf, "orders"), _SWAP, "o_orderkey", "swap", None))
+query("swaps_orders", "select 'o_orderkey->o_orderdate' as od_id, 'swap' as kind, left_rid, right_rid from (select lag(o_orderkey) over w as left_rid, o_orderkey as right_rid, lag(o_orderdate) over w as before, o_orderdate from orders window w as (order by o_orderkey)) where before > o_orderdate")(lambda spark, sf: verdicts.violations(read_table(spark, sf, "orders"), _SWAP, "o_orderkey", "swap", None))
 query("top_splits", f"select 'price_band->o_totalprice' as od_id, 'split' as kind, left_rid, right_rid from (select price_band, arg_min(o_orderkey, struct_pack(a := o_totalprice, b := o_orderkey)) as left_rid, arg_max(o_orderkey, struct_pack(a := o_totalprice, b := o_orderkey)) as right_rid from ({P.project_sql('orders_cal')}) group by 1 having min(o_totalprice) <> max(o_totalprice)) order by price_band limit 20")(lambda spark, sf: verdicts.violations(P.project(spark, sf, "orders_cal"), _BAND, "o_orderkey", "split", 20))
 query("pairs_supplier", "select 's_nationkey->s_acctbal' as od_id, count(*) filter (a.s_nationkey = b.s_nationkey and a.s_acctbal < b.s_acctbal)::bigint as n_split, count(*) filter (a.s_nationkey < b.s_nationkey and a.s_acctbal > b.s_acctbal)::bigint as n_swap from supplier a, supplier b")(lambda spark, sf: verdicts.pairs_in_violation(read_table(spark, sf, "supplier"), OrderDep.of("s_nationkey->s_acctbal")))
 query("fd_checks", "select 'n_nationkey->n_regionkey' as fd, max(c) = 1 as holds from (select count(distinct n_regionkey) as c from nation group by n_nationkey) union all select 'n_regionkey->n_nationkey', max(c) = 1 from (select count(distinct n_nationkey) as c from nation group by n_regionkey)")(lambda spark, sf: spark.createDataFrame([(f"{a}->{b}", verdicts.fd_holds(read_table(spark, sf, "nation"), (a,), (b,))) for a, b in (("n_nationkey", "n_regionkey"), ("n_regionkey", "n_nationkey"))], "fd string, holds boolean"))
@@ -117,7 +117,7 @@ def _session(spark: SparkSession, sf: str, name: str, attrs: tuple[str, ...], si
     base = P.split_base(spark, sf, name).select(*attrs)
     sess = maintain.Session(base, attrs, set(sigma))
     folder = ensure_checkpoint_dir(spark)
-    sess.indexes = [index.build(normalised(base, attrs), tuple(a), attrs, folder, 2_000) for a in indexed]
+    sess.indexes = [index.build(base, tuple(a), attrs, folder, 2_000) for a in indexed]
     return sess
 
 
@@ -137,6 +137,21 @@ for _name in HOLD:
         query(f"delta_validate_{_name}_{'perturbed' if _perturbed else 'natural'}", _sql)(_delta_validate(_name, _perturbed, False))
 query("delta_validate_indexed", f"select od_id, is_valid, split_free_len, swap_free_len from ({S.verdicts_sql(_union_sql('orders_cal', True), HOLD['orders_cal'])})")(_delta_validate("orders_cal", True, True))
 
+_DOCS = ods("n_chars->len_band", "doc_id->quality", "len_band->lang")
+
+
+def _validate_nulls_indexed(spark: SparkSession, sf: str) -> DataFrame:
+    """Rows without a label are dropped alike by the base, the index and the inserts."""
+    attrs = ("doc_id", "n_chars", "len_band", "lang", "quality")
+    sess = _session(spark, sf, "docs", attrs, _DOCS, [("doc_id",), ("n_chars",), ("len_band", "lang")])
+    delta = normalised(P.split_delta(spark, sf, "docs").select(*attrs), attrs)
+    valid = [od for od, v in verdicts.validate_full(sess.rows(), _DOCS).items() if v.is_valid]
+    return verdicts.verdict_rows(delta, maintain.delta_validate(sess, delta, valid).values()).drop("n_split_groups", "n_swap_pairs")
+
+
+_DOC_ROWS = "select doc_id, n_chars, len_band, lang, quality from ({}) where quality is not null"
+query("delta_validate_nulls_indexed", f"select od_id, is_valid, split_free_len, swap_free_len from ({S.verdicts_sql(_DOC_ROWS.format(_union_sql('docs', False)), _DOCS)}) where od_id in (select od_id from ({S.verdicts_sql(_DOC_ROWS.format(P.base_sql('docs')), _DOCS)}) where is_valid)")(_validate_nulls_indexed)
+
 # Discovery and maintenance, against a definition-level SQL over every pair of lists.
 FOUR = {
     "orders_cal": ("order_month", "order_quarter", "order_year", "order_month_of_year"),
@@ -156,15 +171,15 @@ for _name, _attrs in FOUR.items():
     )
 
 
-def _maintained(spark: SparkSession, sf: str, name: str, attrs: tuple[str, ...], perturbed: bool = True, indexes: str = "none", **options) -> tuple[maintain.Session, list[maintain.Change]]:
+def _maintained(spark: SparkSession, sf: str, name: str, attrs: tuple[str, ...], perturbed: bool = True, indexes: str = "none", strict: bool = False, **options) -> tuple[maintain.Session, list[maintain.Change]]:
     base = P.split_base(spark, sf, name).select(*attrs)
-    sigma = batch.discover_batch(base, attrs).minimal
+    sigma = batch.discover_batch(base, attrs, minimality="strict" if strict else "list_minimal").minimal
     sess = _session(spark, sf, name, attrs, sigma)
     if indexes != "none" and sigma:
         rows, distinct = cover.distinct_counts(base, attrs, "exact")
         weights = cover.prefix_weights(sigma, rows, distinct)
         chosen = cover.choose_every_lhs(sigma) if indexes == "every" else [e.prefix for e in cover.choose_cover(sigma, weights) if e.is_tight] if indexes == "cover" else cover.choose_with_budget(sigma, weights, 6)
-        sess.indexes = [index.build(normalised(base, attrs), a, attrs, ensure_checkpoint_dir(spark), 2_000) for a in chosen]
+        sess.indexes = [index.build(base, a, attrs, ensure_checkpoint_dir(spark), 2_000) for a in chosen]
     delta = P.split_delta(spark, sf, name, perturbed).select(*attrs)
     return sess, maintain.maintain_ods(sess, delta, **options)
 
@@ -192,17 +207,29 @@ query("delta_sigma_no_sharing", _CAL_SQL)(_change("orders_cal", _CAL, share=Fals
 query("delta_sigma_no_instance_prune", _CAL_SQL)(_change("orders_cal", _CAL, options=expand.ExpandOptions(instance_prune=False)))
 query("delta_sigma_distributed_growth", _CAL_SQL)(_change("orders_cal", _CAL, options=expand.ExpandOptions(local_conflict_rows=0)))
 query("delta_sigma_paper_closure")(_change("orders_cal", _CAL, closure="paper"))
-query("delta_sigma_strict")(_change("orders_cal", _CAL, minimality="strict"))
+query("delta_sigma_strict", S.change_sql(f"select {', '.join(_CAL)} from ({P.base_sql('orders_cal')})", f"select {', '.join(_CAL)} from ({P.delta_sql('orders_cal', True)})", _CAL, True))(_change("orders_cal", _CAL, minimality="strict", strict=True))
+query("delta_sigma_rows_dealt", _CAL_SQL)(_change("orders_cal", _CAL, gathered=False))
 FLAGSHIP = ("order_day", "order_month", "order_quarter", "order_year", "order_month_of_year")
 
 
-@query("delta_sigma_flagship")
 def flagship(spark: SparkSession, sf: str) -> DataFrame:
     """The change of five calendar attributes of orders by perturbed inserts."""
     sess, changes = _maintained(spark, sf, "orders_cal", FLAGSHIP)
     return maintain.delta_sigma(sess, changes)
 
 
+query("delta_sigma_flagship", S.change_sql(f"select {', '.join(FLAGSHIP)} from ({P.base_sql('orders_cal')})", f"select {', '.join(FLAGSHIP)} from ({P.delta_sql('orders_cal', True)})", FLAGSHIP))(lambda spark, sf: flagship(spark, sf).select("sign", "od_id"))
+query("delta_sigma_reasons")(flagship)
+
+
+@query("sql_views", f"select sign, count(*)::bigint as n from ({_CAL_SQL}) group by sign")
+def sql_views(spark: SparkSession, sf: str) -> DataFrame:
+    """The change through the views that SQL users see."""
+    sess, changes = _maintained(spark, sf, "orders_cal", _CAL)
+    views.register(sess, changes)
+    return spark.sql("select sign, count(*) as n from lexdep_delta_sigma group by sign")
+
+
 @query("delta_sigma_batch_special_case", S.discover_sql(f"select {', '.join(_CAL)} from ({P.project_sql('orders_cal')})", _CAL))
 def batch_special_case(spark: SparkSession, sf: str) -> DataFrame:
     rows = P.project(spark, sf, "orders_cal").select(*_CAL)
@@ -234,9 +261,21 @@ query("order_safe_orders", f"with t as ({_CONFLICT_SQL}), v as (select order_mon
 )
 
 # Enrichment, pruning and cover work on lists; their SQL is the lists themselves.
-_SEVEN = ods("A,B->C,D", "A,B->C,F,D", "A,B->C,D,F", "A,B,E->C,D", "A,B,E->C,F,D", "A,B,E->C,D,F")
-query("enrich_od", "select * from (values " + ", ".join(f"('{od.od_id}')" for od in _SEVEN) + ") v(od_id)")(lambda spark, sf: _od_frame(spark, {c.od for c in enrich.enrich_od(OrderDep.of("A,B->C,D"), ods("B->E", "C->F"), "paper")[0]}))
-query("keep_minimal", "select * from (values ('A,B->C,D'), ('C->F')) v(od_id)")(lambda spark, sf: _od_frame(spark, prune.keep_minimal(ods("A,B->C,D", "A,B->C", "A,B,E->C,D", "C->F", "A,B->C,F"))))
+_ENRICHED = """with steps(x, y) as (values (['B'], ['E']), (['C'], ['F'])), od as (select ['A', 'B'] as l, ['C', 'D'] as r),
+sides as (select 'l' as side, l as z from od union all select 'r', r from od),
+made as (select side, z from sides union select side, z[1:p] || y || z[p + 1:] from sides, steps, (select unnest(range(0, 5)) as p)
+  where list_has_all(z, x) and not list_has_any(z, y) and p between list_position(z, x[1]) + len(x) - 1 and len(z))
+select array_to_string(a.z, ',') || '->' || array_to_string(b.z, ',') as od_id from made a, made b where a.side = 'l' and b.side = 'r'"""
+query("enrich_od", _ENRICHED)(lambda spark, sf: _od_frame(spark, {c.od for c in enrich.enrich_od(OrderDep.of("A,B->C,D"), ods("B->E", "C->F"), "paper")[0]}))
+_KEPT = """with ods(x, y) as (values (['A', 'B'], ['C', 'D']), (['A', 'B'], ['C']), (['A', 'B', 'E'], ['C', 'D']), (['C'], ['F']), (['A', 'B'], ['C', 'F'])),
+known as (select distinct x, y[1:k] as w from ods, (select unnest(range(1, 4)) as k) where k <= len(y)),
+lists as (select x as z from ods union select y from ods),
+redundant as (select distinct z from lists, known, (select unnest(range(1, 5)) as i), (select unnest(range(1, 5)) as j)
+  where i + len(x) <= j and j + len(w) - 1 <= len(z) and z[i:i + len(x) - 1] = x and z[j:j + len(w) - 1] = w),
+plain as (select * from ods where x not in (select z from redundant) and y not in (select z from redundant))
+select array_to_string(x, ',') || '->' || array_to_string(y, ',') as od_id from plain p
+where not exists (select 1 from plain q where p.x[1:len(q.x)] = q.x and q.y[1:len(p.y)] = p.y and (p.x <> q.x or p.y <> q.y))"""
+query("keep_minimal", _KEPT)(lambda spark, sf: _od_frame(spark, prune.keep_minimal(ods("A,B->C,D", "A,B->C", "A,B,E->C,D", "C->F", "A,B->C,F"))))
 _DISTINCT = "select count(*) as n, count(distinct order_month) as order_month, count(distinct order_year) as order_year, count(distinct o_orderdate) as o_orderdate, count(distinct o_orderstatus) as o_orderstatus from ({})"
 query("distinct_exact", "select attr, n_distinct::bigint as n_distinct from (unpivot (" + _DISTINCT.format(P.project_sql("orders_cal")) + ") on order_month, order_year, o_orderdate, o_orderstatus into name attr value n_distinct)")(
     lambda spark, sf: spark.createDataFrame(list(cover.distinct_counts(P.project(spark, sf, "orders_cal"), ["order_month", "order_year", "o_orderdate", "o_orderstatus"], "exact")[1].items()), "attr string, n_distinct long")
@@ -248,11 +287,19 @@ query("weights_exact", "with c as (" + _DISTINCT.format(P.project_sql("orders_ca
 )
 
 
-@query("cover_orders")
+_COVER_SQL = "with c as (select count(*)::double as n, count(distinct o_orderdate) as d, count(distinct order_year) as y, count(distinct order_month_of_year) as m, count(distinct order_day_of_month) as k, count(distinct o_totalprice) as t from (" + P.project_sql("orders_cal") + """)),
+w as (select greatest(0, 1 - d / n) as d, greatest(0, 1 - y / n) as y, greatest(0, 1 - y / n) * greatest(0, 1 - m / n) as ym, greatest(0, 1 - y / n) * greatest(0, 1 - m / n) * greatest(0, 1 - k / n) as ymk, greatest(0, 1 - t / n) as t from c),
+z as (select case when d = 0 then 1e-6 else d end as d, case when y = 0 then 1e-6 else y end as y, case when ym = 0 then 1e-6 else ym end as ym, case when ymk = 0 then 1e-6 else ymk end as ymk, case when t = 0 then 1e-6 else t end as t from w)
+select 'o_orderdate' as prefix, d as weight, d as price, true as is_tight from z union all select 'o_totalprice', t, t, true from z
+union all select 'order_year', y, least(y, ym), y <= ym from z union all select 'order_year,order_month_of_year', ym, least(y, ym), ym <= y from z
+union all select 'order_year,order_month_of_year,order_day_of_month', ymk, 0, false from z"""
+
+
+@query("cover_orders", _COVER_SQL)
 def cover_orders(spark: SparkSession, sf: str) -> DataFrame:
     sigma = ods("o_orderdate->order_month", "order_year,order_month_of_year->order_month", "order_year,order_month_of_year,order_day_of_month->o_orderdate", "o_totalprice->price_band")
     weights = cover.prefix_weights(sigma, *cover.distinct_counts(P.project(spark, sf, "orders_cal"), sorted({a for od in sigma for a in od.lhs}), "exact"))
-    return spark.createDataFrame([(list(e.prefix), e.weight, e.price, e.is_tight) for e in cover.choose_cover(sigma, weights)], "prefix array<string>, weight double, price double, is_tight boolean")
+    return spark.createDataFrame([(",".join(e.prefix), e.weight, e.price, e.is_tight) for e in cover.choose_cover(sigma, weights)], "prefix string, weight double, price double, is_tight boolean")
 
 
 @query("index_rows_orders", f"select o_orderdate, o_orderkey from ({P.project_sql('orders_cal')})")
@@ -314,7 +361,7 @@ query("setops_keys", "select 'common' as kind, c_nationkey as k from (select c_n
 query("fn_string", "select c_custkey, upper(c_mktsegment) as u, substring(c_name, 1, 8) as s, length(c_name)::int as n, lpad(c_nationkey::varchar, 3, '0') as p, concat_ws('-', c_name, c_mktsegment) as j from customer")(lambda spark, sf: read_table(spark, sf, "customer").select("c_custkey", F.upper("c_mktsegment").alias("u"), F.substring("c_name", 1, 8).alias("s"), F.length("c_name").alias("n"), F.lpad(F.col("c_nationkey").cast("string"), 3, "0").alias("p"), F.concat_ws("-", "c_name", "c_mktsegment").alias("j")))
 query("fn_json", "select event_id, (props->>'$.k')::int as k from events")(lambda spark, sf: read_table(spark, sf, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")))
 query("fn_array", "select vec_id, len(embedding)::int as n, embedding[1] <= embedding[2] as le, list_position(list_transform(embedding, lambda x: x > 0), true)::bigint as first_positive from embeddings")(lambda spark, sf: read_table(spark, sf, "embeddings").select("vec_id", F.size("embedding").alias("n"), (F.get("embedding", F.lit(0)) <= F.get("embedding", F.lit(1))).alias("le"), F.nullif(F.array_position(F.transform("embedding", lambda x: x > 0), True), F.lit(0)).alias("first_positive")))
-query("fn_lists", "select * from (values (2, true, true), (0, false, false)) v(agreeing, prefix, inside)")(
+query("fn_lists", "select len(list_filter(range(1, least(len(x), len(y)) + 1), lambda i: x[1:i] = y[1:i]))::int as agreeing, x[1:len(y)] = y as prefix, len(list_filter(range(1, len(x) + 1), lambda i: x[i:i + len(y) - 1] = y)) > 0 as inside from (values (['a', 'b', 'c'], ['a', 'b']), (['c', 'a'], ['a', 'c'])) v(x, y)")(
     lambda spark, sf: spark.createDataFrame([(["a", "b", "c"], ["a", "b"]), (["c", "a"], ["a", "c"])], "x array<string>, y array<string>").select(lcp(F.col("x"), F.col("y")).alias("agreeing"), is_prefix(F.col("y"), F.col("x")).alias("prefix"), contains_list(F.col("x"), F.col("y")).alias("inside"))
 )
 query("ordered_by_reduced_keys", f"select o_orderdate, order_month, order_year from ({P.project_sql('orders_cal')})")(lambda spark, sf: order_by_reduce(P.project(spark, sf, "orders_cal").select("o_orderdate", "order_month", "order_year"), ["o_orderdate", "order_month", "order_year"], ods("o_orderdate->order_month,order_year")))
@@ -341,25 +388,18 @@ query("asof_prev_orders", _asof_sql("max({})"))(_asof("low"))
 query("asof_next_orders", _asof_sql("min({})"))(_asof("high"))
 
 
-@query("bucket_of_key", f"select o_orderkey, true as inside from ({P.delta_sql('orders_cal')})")
-def bucket_of_key(spark: SparkSession, sf: str) -> DataFrame:
-    """Every insert's bucket is the last one that begins at or before its key."""
-    built = index.build(P.split_base(spark, sf, "orders_cal").select("o_orderkey"), ("o_orderkey",), ("o_orderkey",), ensure_checkpoint_dir(spark), 1_000)
-    bounds = spark.createDataFrame([(b.number, b.low[0], nxt.low[0] if nxt else None) for b, nxt in zip(built.buckets, [*built.buckets[1:], None], strict=True)], "_bucket int, low long, next long")
-    placed = index.numbered(built, P.split_delta(spark, sf, "orders_cal").select("o_orderkey"))
-    first = built.buckets[0].low[0]
-    return placed.join(F.broadcast(bounds), "_bucket").select("o_orderkey", (((F.col("o_orderkey") >= F.col("low")) | (F.col("o_orderkey") < first)) & (F.col("next").isNull() | (F.col("o_orderkey") < F.col("next")))).alias("inside"))
-
-
-query("events_in_windows", "select e.event_id, w.event_id as opened_by from events e join (select event_id, user_id, ts from events where event_id % 50 = 0) w on e.user_id = w.user_id and e.ts >= w.ts and e.ts < w.ts + interval 2 hour")(
-    lambda spark, sf: (e := read_table(spark, sf, "events").withColumn("slot", F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / 7200)))
-    .join(e.where("event_id % 50 = 0").select(F.col("event_id").alias("opened_by"), F.col("user_id"), F.col("ts").alias("opened"), F.explode(F.array(F.col("slot"), F.col("slot") + 1)).alias("slot")), ["user_id", "slot"])
-    .where("ts >= opened and ts < opened + interval 2 hours").select("event_id", "opened_by")
-)
+@query("index_neighbours", f"with b as ({P.base_sql('orders_cal')}), d as ({P.delta_sql('orders_cal')}) select o_orderkey, (select max(b.o_orderkey) from b where b.o_orderkey < d.o_orderkey) as before, (select min(b.o_orderkey) from b where b.o_orderkey > d.o_orderkey) as after from d")
+def index_neighbours(spark: SparkSession, sf: str) -> DataFrame:
+    """The nearest base keys on both sides of every insert, found in the touched buckets of an index alone."""
+    attrs = ("o_orderkey", "o_orderdate")
+    inserts = P.split_delta(spark, sf, "orders_cal").select(*attrs)
+    built = index.build(P.split_base(spark, sf, "orders_cal"), attrs[:1], attrs, ensure_checkpoint_dir(spark), 1_000)
+    found = local_data.local_data(index.fetch_local(spark, built, inserts, attrs), inserts, attrs[:1], attrs[1:])
+    return found.select("o_orderkey", F.col("low.k.k0").alias("before"), F.col("high.k.k0").alias("after"))
 
 
-@query("events_in_all_windows", "select e.event_id, w.event_id as opened_by from events e join events w on e.user_id = w.user_id and e.ts >= w.ts and e.ts < w.ts + interval 2 hour")
-def events_in_all_windows(spark: SparkSession, sf: str) -> DataFrame:
+@query("events_in_windows", "select e.event_id, w.event_id as opened_by from events e join events w on e.user_id = w.user_id and e.ts >= w.ts and e.ts < w.ts + interval 2 hour")
+def events_in_windows(spark: SparkSession, sf: str) -> DataFrame:
     """Every event opens a window of two hours over its user's events: an interval join by slots of the windows' length."""
     return windows_of(read_table(spark, sf, "events"))
 
@@ -373,7 +413,7 @@ def windows_of(events: DataFrame) -> DataFrame:
 query("attr_pairs", "select a.r_name as a, b.r_name as b from region a join region b on a.r_name < b.r_name")(lambda spark, sf: (r := read_table(spark, sf, "region").select(F.col("r_name").alias("a"))).join(F.broadcast(r.withColumnRenamed("a", "b")), F.col("a") < F.col("b")))
 query("fn_date", "select o_orderkey, date_trunc('month', o_orderdate)::timestamp as month_start, date_diff('day', timestamp '1995-01-01', o_orderdate)::int as days, strftime(o_orderdate, '%Y-%m') as label from orders")(lambda spark, sf: read_table(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("month_start"), F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")).alias("days"), F.date_format("o_orderdate", "yyyy-MM").alias("label")))
 query("fn_math", "select p_partkey, floor(p_retailprice / 7)::bigint as f, ((p_partkey % 5) + 5) % 5 as m, abs(p_size - 25)::int as d, round(ln(p_size + 1.0::double), 6) as l from part")(lambda spark, sf: read_table(spark, sf, "part").select("p_partkey", F.floor(F.col("p_retailprice") / 7).alias("f"), F.pmod("p_partkey", F.lit(5)).alias("m"), F.abs(F.col("p_size") - 25).alias("d"), F.round(F.log(F.col("p_size") + 1.0), 6).alias("l")))
-query("fn_map", "select event_id, 1 as n_keys, 'k' as first_key from events")(lambda spark, sf: read_table(spark, sf, "events").withColumn("m", F.from_json("props", "map<string,int>")).select("event_id", F.size(F.map_keys("m")).alias("n_keys"), F.map_keys("m")[0].alias("first_key")))
+query("fn_map", "select event_id, len(json_keys(props))::int as n_keys, json_keys(props)[1] as first_key from events")(lambda spark, sf: read_table(spark, sf, "events").withColumn("m", F.from_json("props", "map<string,int>")).select("event_id", F.size(F.map_keys("m")).alias("n_keys"), F.map_keys("m")[0].alias("first_key")))
 for _fmt in ("csv", "json", "orc"):
 
     @query(f"roundtrip_{_fmt}", "select o_orderkey, o_orderdate, o_totalprice, o_orderstatus from orders")

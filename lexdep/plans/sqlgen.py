@@ -39,9 +39,10 @@ def _values(rows: Iterable[tuple], columns: str) -> str:
     return f"(select * from (values {quoted}) as v({columns}))" if quoted else f"(select {', '.join(f'null::varchar as {c}' for c in columns.split(', '))} where false)"
 
 
-def minimal_ctes(prefix: str, select: str, attrs: Sequence[str]) -> str:
+def minimal_ctes(prefix: str, select: str, attrs: Sequence[str], strict: bool = False) -> str:
     """Common table expressions {prefix}_t .. {prefix}_minimal(od_id): the valid and minimal dependencies of a relation,
-    every pair of lists judged and minimality by the definition."""
+    every pair of lists judged and minimality by the definition. strict: a longer right side dominates even if it is no
+    minimal list. Equal rows count once: no verdict hangs on their number."""
     lists = all_lists(list(attrs), len(attrs) - 1)
     pairs = [OrderDep(x, y) for x in lists for y in lists if not set(x) & set(y)]
     name = ",".join
@@ -49,26 +50,26 @@ def minimal_ctes(prefix: str, select: str, attrs: Sequence[str]) -> str:
     sides = [(od.od_id, name(od.lhs), name(od.rhs)) for od in pairs]
     longer = [(od.od_id, OrderDep(x, z).od_id, name(z)) for od in pairs for x in prefixes(od.lhs) for z in lists if z[: len(od.rhs)] == od.rhs and not set(x) & set(z) and (x, z) != (od.lhs, od.rhs) and (x != od.lhs or len(z) > len(od.rhs))]
     verdicts = "\nunion all\n".join(f"select od_id, is_valid from ({verdict_sql(prefix + '_t', od)})" for od in pairs)
-    p = prefix
-    return f"""{p}_t as materialized ({select}),
+    p, plain = prefix, "" if strict else f" and d.z not in (select z from {prefix}_redundant)"
+    return f"""{p}_t as materialized (select distinct * from ({select})),
 {p}_valid as materialized (select od_id from ({verdicts}) where is_valid),
 {p}_redundant as materialized (select distinct z from {_values(redundant, "z, od_id")} join {p}_valid using (od_id)),
 {p}_minimal as materialized (
   select s.od_id, s.x, s.y from {_values(sides, "od_id, x, y")} s join {p}_valid using (od_id)
   where s.x not in (select z from {p}_redundant) and s.y not in (select z from {p}_redundant)
-    and not exists (select 1 from {_values(longer, "od_id, by_id, z")} d join {p}_valid v on v.od_id = d.by_id where d.od_id = s.od_id and d.z not in (select z from {p}_redundant)))"""
+    and not exists (select 1 from {_values(longer, "od_id, by_id, z")} d join {p}_valid v on v.od_id = d.by_id where d.od_id = s.od_id{plain}))"""
 
 
 def discover_sql(select: str, attrs: Sequence[str]) -> str:
     return f"with {minimal_ctes('d', select, attrs)}\nselect od_id from d_minimal"
 
 
-def change_sql(base: str, delta: str, attrs: Sequence[str]) -> str:
+def change_sql(base: str, delta: str, attrs: Sequence[str], strict: bool = False) -> str:
     """sign and od_id of the change from a base to base and inserts."""
     cols = ", ".join(attrs)
     union = f"select {cols} from ({base}) union all select {cols} from ({delta})"
-    return f"""with {minimal_ctes('b', base, attrs)},
-{minimal_ctes('u', union, attrs)}
+    return f"""with {minimal_ctes('b', base, attrs, strict)},
+{minimal_ctes('u', union, attrs, strict)}
 select '-' as sign, od_id from b_minimal where od_id not in (select od_id from u_minimal)
 union all select '+' as sign, od_id from u_minimal where od_id not in (select od_id from b_minimal)"""
 

@@ -198,3 +198,14 @@ def test_gathered_and_spread_expansions_agree(spark):
         options = expand.ExpandOptions(local_conflict_rows=0)
         assert expand.repair_by_expansion(table, v, list("abcde")) == expand.repair_by_expansion(df, v, list("abcde"), options)
     assert prefixes(("a", "b"))
+
+
+def test_views_for_sql(spark):
+    from lexdep.plans import views
+
+    base, delta = frame(spark, [(1, 5, 1), (3, 7, 2)], "xyr"), frame(spark, [(2, 4, 3), (3, 8, 4)], "xyr")
+    sess = maintain.Session(base, ("x", "y"), {od("x->y")})
+    changes = maintain.maintain_ods(sess, delta.select("x", "y"))
+    assert views.register(sess, changes, delta, "r") == [f"lexdep_{v}" for v in ("sigma", "delta_sigma", "metrics", "violations")]
+    assert [tuple(r) for r in spark.sql("select sign, od_id, reason from lexdep_delta_sigma").collect()] == [("-", "x->y", "both")]
+    assert {tuple(r) for r in spark.sql("select kind, left_rid, right_rid from lexdep_violations").collect()} == {("split", "2", "4"), ("swap", "1", "3")}
