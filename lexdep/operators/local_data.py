@@ -19,7 +19,8 @@ def local_data(base: DataFrame, delta: DataFrame, lhs: Attrs, carry: Sequence[st
     Keys of base and inserts are laid out once by ranges of the key; the nearest base group is carried along each range,
     and the last and first base groups of the ranges (a row a range) are handed across.
     """
-    rows = base.select(*lhs, *carry).withColumn("_new", F.lit(0)).unionByName(delta.select(*lhs, *carry).withColumn("_new", F.lit(1)))
+    used = list(dict.fromkeys([*lhs, *carry]))
+    rows = base.select(*used).withColumn("_new", F.lit(0)).unionByName(delta.select(*used).withColumn("_new", F.lit(1)))
     counted = (lambda: F.count(F.lit(1))) if primed else (lambda: F.count_if(F.col("_new") == 0))
     values = F.when(F.lit(primed) | (F.col("_new") == 0), key(carry))
     groups = rows.groupBy(*lhs).agg(F.min(values).alias("lo"), F.max(values).alias("hi"), counted().alias("n"), F.max("_new").alias("_insert")).withColumn("_k", key(lhs))
