@@ -218,7 +218,7 @@ def flagship(spark: SparkSession, sf: str) -> DataFrame:
     return maintain.delta_sigma(sess, changes)
 
 
-query("delta_sigma_flagship", S.change_sql(f"select {', '.join(FLAGSHIP)} from ({P.base_sql('orders_cal')})", f"select {', '.join(FLAGSHIP)} from ({P.delta_sql('orders_cal', True)})", FLAGSHIP))(lambda spark, sf: flagship(spark, sf).select("sign", "od_id"))
+query("delta_sigma_flagship", S.change_sql(f"select {', '.join(FLAGSHIP)} from ({P.base_sql('orders_cal')})", f"select {', '.join(FLAGSHIP)} from ({P.delta_sql('orders_cal', True)})", FLAGSHIP, listed=True))(lambda spark, sf: flagship(spark, sf).select("sign", "od_id"))
 query("delta_sigma_reasons")(flagship)
 
 
