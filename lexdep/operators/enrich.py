@@ -36,30 +36,39 @@ def broken_prefixes(verdicts: Iterable[Verdict]) -> list[OrderDep]:
     return sorted({OrderDep(v.od.lhs, part) for v in verdicts for part in prefixes(v.od.rhs) if len(part) > min(v.split_free, v.swap_free)})
 
 
-def closed_list(items: Attrs, steps: Iterable[OrderDep], limit: int = MAX_CANDIDATES) -> set[Attrs]:
-    """The fixpoint of enrich_list over the steps."""
+def closed_list(items: Attrs, steps: Iterable[OrderDep], limit: int = MAX_CANDIDATES, held: dict | None = None) -> set[Attrs]:
+    """The fixpoint of enrich_list over the steps. held: what was found for other lists under the same steps and limit."""
+    held = {} if held is None else held
+    if items in held:
+        return held[items]
+    by_left = held.setdefault("steps", {})
+    if not by_left:
+        for step in steps:
+            by_left.setdefault(step.lhs, []).append(step)
     found, front = {items}, [items]
     while front:
-        new = {z for y in front for step in steps for z in enrich_list(y, step)} - found
+        met = ((y, step) for y in front for i in range(len(y)) for j in range(i + 1, len(y) + 1) for step in by_left.get(y[i:j], ()))
+        new = {z for y, step in met for z in enrich_list(y, step)} - found
         found |= new
         if len(found) > limit:
             break
         front = sorted(new)
+    held[items] = found
     return found
 
 
-def enrich_od(od: OrderDep, broken: Iterable[OrderDep], variant: str = "closed", limit: int = MAX_CANDIDATES) -> tuple[list[Candidate], bool]:
+def enrich_od(od: OrderDep, broken: Iterable[OrderDep], variant: str = "closed", limit: int = MAX_CANDIDATES, held: dict | None = None) -> tuple[list[Candidate], bool]:
     """Candidates from one dependency, itself included, and whether the limit cut them short.
 
     'paper': one step on each side; give the broken dependencies themselves. 'closed': the fixpoint; give broken_prefixes;
     where the sides come to
-    overlap, the right one loses what the left has gained, and the result must be checked on the base.
+    overlap, the right one loses what the left has gained, and the result must be checked on the base. held: see closed_list.
     """
     broken = sorted(set(broken))
     if variant == "paper":
         sides = [{z for b in broken for z in enrich_list(side, b)} | {side} for side in (od.lhs, od.rhs)]
     elif variant == "closed":
-        sides = [closed_list(side, broken, limit) for side in (od.lhs, od.rhs)]
+        sides = [closed_list(side, broken, limit, held) for side in (od.lhs, od.rhs)]
     else:
         raise ValueError("variant is 'paper' or 'closed'")
     if max(map(len, sides)) > limit:

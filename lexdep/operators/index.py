@@ -5,7 +5,7 @@ and following key groups, and reads those partitions only, the needed columns on
 side that begins with it, after an aggregate on the full left side, and every left side that begins the list, since its
 buckets lie in that order too. Rows of one key may fill several buckets, so no frequent key makes a task of its own.
 
-Inserts are written beside the buckets of their keys as a numbered batch; writing a batch again replaces it. An append
+Inserts are written as a numbered batch in the order of their buckets; writing a batch again replaces it. An append
 gives a new index and leaves the old one as it was. After MOST_APPENDS batches, or once a bucket has grown to GROWN times
 its size, the index is built anew in even buckets.
 """
@@ -57,8 +57,10 @@ class ListIndex:
     read_cache: dict = field(default_factory=dict)  # touched buckets of a batch of inserts, by the batch's identity
 
     def rows(self, spark: SparkSession) -> DataFrame:
-        """All rows, with _bucket and _batch: the first writing and the batches that this index counts."""
-        return spark.read.schema(StructType.fromJson(json.loads(self.schema))).option("basePath", self.path).parquet(*(f"{self.path}/_batch={i}" for i in range(self.appends + 1)))
+        """All rows, with _bucket: the first writing and the batches that this index counts."""
+        reader = spark.read.schema(StructType.fromJson(json.loads(self.schema)))
+        first = reader.parquet(f"{self.path}/_batch=0")
+        return first.unionByName(reader.parquet(*(f"{self.path}/_batch={i + 1}" for i in range(self.appends)))) if self.appends else first
 
 
 def build(df: DataFrame, attrs: Attrs, columns: Sequence[str], folder: str, rows_per_bucket: int = ROWS_PER_BUCKET, nulls: str = "drop") -> ListIndex:
@@ -123,21 +125,22 @@ def append(index: ListIndex, delta: DataFrame, folder: str | None = None) -> Lis
         placed = rows.withColumn("_bucket", F.lit(0))
     else:
         placed = numbered(index, rows).drop("_first")
+    added = _extremes(placed, index.attrs)
+    if not added:
+        return index
     # inserts in key order all go to the last buckets: Spark splits what is too much for a task and joins what is little
-    spread = placed.hint("rebalance", "_bucket")
-    spread.write.mode("overwrite").partitionBy("_bucket").parquet(f"{index.path}/_batch={batch}")
+    # (a batch is few rows a bucket: its buckets are a column, by which row groups are skipped, not a folder each)
+    placed.hint("rebalance", "_bucket").sortWithinPartitions("_bucket").write.mode("overwrite").parquet(f"{index.path}/_batch={batch}")
     held = {b.number: b for b in index.buckets}
-    if not placed.isEmpty():
-        for r in _extremes(spark.read.schema(StructType.fromJson(json.loads(index.schema))).parquet(f"{index.path}/_batch={batch}"), index.attrs):
-            b = held.get(r["_bucket"])
-            low, high = tuple(r["low"]), tuple(r["high"])
-            held[r["_bucket"]] = Bucket(r["_bucket"], min(b.low, low, key=comparable), max(b.high, high, key=comparable), b.rows + r["n"]) if b else Bucket(r["_bucket"], low, high, r["n"])
-        buckets = sorted(held.values(), key=lambda b: (comparable(b.low), comparable(b.high)))
-        grown = replace(index, buckets=buckets, appends=batch, read_cache={})
-        if folder and (batch >= MOST_APPENDS or max(b.rows for b in buckets) > GROWN * index.rows_per_bucket):
-            return compact(grown, spark, folder)
-        return grown
-    return index
+    for r in added:
+        b = held.get(r["_bucket"])
+        low, high = tuple(r["low"]), tuple(r["high"])
+        held[r["_bucket"]] = Bucket(r["_bucket"], min(b.low, low, key=comparable), max(b.high, high, key=comparable), b.rows + r["n"]) if b else Bucket(r["_bucket"], low, high, r["n"])
+    buckets = sorted(held.values(), key=lambda b: (comparable(b.low), comparable(b.high)))
+    grown = replace(index, buckets=buckets, appends=batch, read_cache={})
+    if folder and (batch >= MOST_APPENDS or max(b.rows for b in buckets) > GROWN * index.rows_per_bucket):
+        return compact(grown, spark, folder)
+    return grown
 
 
 def compact(index: ListIndex, spark: SparkSession, folder: str, rows_per_bucket: int | None = None) -> ListIndex:

@@ -87,10 +87,25 @@ class LocalData:
         self._bounds: list | None = None
         self._count: int | None = None
         self._lock = Lock()
+        self._whole: tuple | None = None
+
+    def locate(self) -> None:
+        """Looks the inserts up in all indexes at once; later fetches reuse the answers. Where the first index would give
+        all of its buckets anyway, and these can be gathered, that table serves every left side and no other is looked up."""
+        indexes = self.sess.indexes
+        with self.sess.metrics.phase("local_fetch"):
+            if indexes and self.gathered and len(ix.touched_buckets(indexes[0], self.delta)) == len(indexes[0].buckets):
+                whole = (0, len(indexes[0].attrs))
+                self._whole = whole if self.table(whole) is not None else None
+            if self._whole is None:
+                with ThreadPoolExecutor(PARALLEL_JOBS) as pool:
+                    list(pool.map(lambda index: ix.touched_buckets(index, self.delta), indexes))
 
     def source(self, lhs: Attrs) -> tuple:
         """Which rows serve a left side: (index, length of its list that is looked up, buckets), or () for all of the base.
         All left sides to which an index gives all of its buckets share one source."""
+        if self._whole is not None:
+            return self._whole
         chosen = ix.pick(self.sess.indexes, lhs)
         if chosen is None:
             return ()
@@ -116,12 +131,11 @@ class LocalData:
         """The gathered rows of a source; None if they are beyond the bounds."""
         with self._lock:
             if source not in self._tables:
-                with self.sess.metrics.phase("local_fetch"):
-                    if self._count is None:
-                        self._count = self.delta.count()
-                    index = self.sess.indexes[source[0]] if source else None
-                    near = ix.touched_rows(index, ix.touched_buckets(index, self.delta, source[1])) if index else self.sess.rows().count()
-                    self._tables[source] = gather(self._read(source, self.sess.attrs), self.sess.attrs, "_new", near + self._count) if self.gathered else None
+                if self._count is None:
+                    self._count = self.delta.count()
+                index = self.sess.indexes[source[0]] if source else None
+                near = ix.touched_rows(index, ix.touched_buckets(index, self.delta, source[1])) if index else self.sess.rows().count()
+                self._tables[source] = gather(self._read(source, self.sess.attrs), self.sess.attrs, "_new", near + self._count) if self.gathered else None
             return self._tables[source]
 
     def base_table(self) -> CodedTable | None:
@@ -145,8 +159,10 @@ class LocalData:
             by_source.setdefault(self.source(lhs), []).extend(own)
         found: dict[OrderDep, Verdict] = {}
         spread: list[tuple[Attrs, list[OrderDep]]] = []
+        with self.sess.metrics.phase("local_fetch"):
+            tables = {source: self.table(source) for source in by_source}
         for source, own in by_source.items():
-            table = self.table(source)
+            table = tables[source]
             if table is None:
                 spread.extend(by_lhs(own).items())
             else:
@@ -181,12 +197,6 @@ class LocalData:
         return found
 
 
-def locate(sess: Session, delta: DataFrame) -> None:
-    """Looks the inserts up in all indexes at once; later fetches for the same batch reuse the answers."""
-    with sess.metrics.phase("local_fetch"), ThreadPoolExecutor(PARALLEL_JOBS) as pool:
-        list(pool.map(lambda index: ix.touched_buckets(index, delta), sess.indexes))
-
-
 def delta_validate(sess: Session, delta: DataFrame, ods: Iterable[OrderDep], local: LocalData | None = None, assume_valid_on_base: bool = True) -> dict[OrderDep, Verdict]:
     """Verdicts on base and inserts of dependencies that hold on the base, from local data alone.
 
@@ -263,8 +273,8 @@ def valid_on_base(sess: Session, ods: Iterable[OrderDep], local: LocalData) -> s
 
 
 def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, max_candidates, m, gathered) -> list[Change]:
-    locate(sess, delta)
     local = LocalData(sess, delta, gathered)
+    local.locate()
     verdicts = delta_validate(sess, delta, sess.sigma, local)
     broken = {od: v for od, v in verdicts.items() if not v.is_valid}
     kept = set(sess.sigma) - set(broken)
@@ -274,8 +284,9 @@ def _maintain(sess, delta, closure, minimality, share, prefix_closed, options, m
     with m.phase("enrich"):
         steps = list(broken) if closure == "paper" else broken_prefixes(broken.values())
         candidates: dict[OrderDep, Candidate] = {}
+        held: dict = {}
         for od in sorted(sess.sigma):
-            made, cut_short = enrich_od(od, steps, closure, max_candidates)
+            made, cut_short = enrich_od(od, steps, closure, max_candidates, held)
             if cut_short:
                 m.add("rediscovered")
                 return _rediscovered(sess, delta, broken, minimality)
