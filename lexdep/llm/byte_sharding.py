@@ -1,7 +1,7 @@
 """Sharding by byte size: global prefix sums from per-partition totals, cut at equal targets.
 
-Rows lie in the order of a hash of their text, then of a hash of their id, then of the id; equal texts are neighbours. The hash's
-upper bits deal rows into partitions; partition totals are summed once over at most 2**BUCKET_BITS rows; inside a partition
+Rows lie in the order of their text's MD5, then of their id's, then of the id; equal texts are neighbours. The upper bits
+of the text's deal rows into partitions; partition totals are summed once over at most 2**BUCKET_BITS rows; inside a partition
 cells (a text's hash and a salt of 256) are summed, and rows inside their cell. The order is thus global, no task sorts
 more than one partition's cells or one cell's rows, and a text with a third of all rows is spread over 256 cells.
 
@@ -21,8 +21,8 @@ from lexdep.functions.durable import cut
 
 SHARDS = 24
 ROW_OVERHEAD = 8
-BUCKET_BITS = 12
-SALTS = 256
+#: Hex digits of a text's MD5 that order rows, of an id's that salt it, and of the former that number the partition.
+TEXT_DIGITS, SALT_DIGITS, BUCKET_BITS = 15, 2, 16
 #: Copies of one text stay together up to this share of a shard.
 TOGETHER = 0.02
 
@@ -30,10 +30,11 @@ TOGETHER = 0.02
 def sized_rows(docs: DataFrame) -> DataFrame:
     """doc_id, size, text_crc32 and the order's columns, without the text."""
     raw = F.coalesce(F.col("text").cast("binary"), F.lit("").cast("binary"))
+    digits = lambda md5, n: F.conv(F.substring(md5, 1, n), 16, 10).cast("long")
     return docs.select(
-        "doc_id", (F.octet_length(raw) + ROW_OVERHEAD).cast("long").alias("size"), F.crc32(raw).alias("text_crc32"), F.xxhash64(raw).alias("h"),
-        F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int").alias("salt"),
-    ).withColumn("bucket", F.shiftright("h", 64 - BUCKET_BITS))
+        "doc_id", (F.octet_length(raw) + ROW_OVERHEAD).cast("long").alias("size"), F.crc32(raw).alias("text_crc32"), digits(F.md5(raw), TEXT_DIGITS).alias("h"),
+        digits(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), SALT_DIGITS).cast("int").alias("salt"),
+    ).withColumn("bucket", F.shiftright("h", 4 * TEXT_DIGITS - BUCKET_BITS))
 
 
 def shard(docs: DataFrame, shards: int = SHARDS) -> DataFrame:

@@ -128,8 +128,36 @@ from judged left join scores using (url), bound
 """
 
 
+def _op9_sql() -> str:
+    """The law in one window order over all rows. CRC-32 goes byte by byte, with a table made from its polynomial."""
+    shards, together = byte_sharding.SHARDS, byte_sharding.TOGETHER
+    return f"""
+with crc_table as (
+  select list(list_reduce(list_prepend(i, range(8)), lambda c, k: case when (c & 1) = 1 then xor(c >> 1, 3988292384) else c >> 1 end) order by i) as steps
+  from range(256) r(i)),
+sized as (
+  select doc_id, strlen(coalesce(text, '')) + {byte_sharding.ROW_OVERHEAD} as size, regexp_extract_all(hex(encode(coalesce(text, ''))), '..') as bytes,
+         ('0x' || left(md5(coalesce(text, '')), {byte_sharding.TEXT_DIGITS}))::bigint as h, ('0x' || left(md5(coalesce(doc_id::varchar, '')), {byte_sharding.SALT_DIGITS}))::bigint as salt
+  from documents),
+checked as (
+  select doc_id, size, h, salt,
+         xor(4294967295, list_reduce(list_prepend(4294967295::bigint, list_transform(bytes, lambda b: ('0x' || b)::bigint)), lambda c, b: xor(c >> 8, steps[(xor(c, b) & 255) + 1]))) as text_crc32
+  from sized, crc_table),
+placed as (select *, row_number() over (order by h, salt, doc_id nulls first) as place, sum(size) over () as all_bytes, sum(size) over (partition by h) as text_bytes from checked),
+middles as (select *, sum(size) over (order by place) - size as own_before from placed),
+starts as (select *, min(own_before) over (partition by h) as text_before from middles),
+dealt as (
+  select *, least((case when text_bytes > all_bytes / {shards}::double * {together}::double then 2 * own_before + size else 2 * text_before + text_bytes end) * {shards} // (2 * all_bytes), {shards - 1}) as shard
+  from starts)
+select doc_id, size::bigint as size, text_crc32::bigint as text_crc32, 'bytes' as law, shard::int as shard,
+       (row_number() over (partition by shard order by place) - 1)::bigint as slot, null::int as grown_shard
+from dealt
+"""
+
+
 ORACLE_SQL: dict[str, str] = {
     "op2_url_filters": _op2_sql(),
+    "op9_byte_sharding": _op9_sql(),
     "op4_source_mixing": r"""
 with sized as (
   select doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) as size,

@@ -1,11 +1,11 @@
 """The quality ratio and the byte sharding's places in plain Python."""
 
+import hashlib
 import math
 from collections import Counter
 
 import numpy as np
 import pytest
-import xxhash
 from pyspark.sql import functions as F
 
 from lexdep.llm import byte_sharding, quality_rules
@@ -54,9 +54,8 @@ def test_op1_ratio_and_threshold(spark):
 def test_op9_places(spark, sf_dir):
     rows = [(r["doc_id"], r["text"].encode()) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()]
     rows += [(10_000 + i, b"the very same text") for i in range(400)]
-    signed = lambda x: x - (1 << 64) if x >> 63 else x
-    hashed = lambda raw: signed(xxhash.xxh64_intdigest(raw, 42))
-    order = sorted(rows, key=lambda r: (hashed(r[1]), hashed(r[0].to_bytes(8, "little", signed=True)) % byte_sharding.SALTS, r[0]))
+    digits = lambda raw, n: hashlib.md5(raw).hexdigest()[:n]
+    order = sorted(rows, key=lambda r: (digits(r[1], byte_sharding.TEXT_DIGITS), digits(str(r[0]).encode(), byte_sharding.SALT_DIGITS), r[0]))
     sizes = [len(raw) + byte_sharding.ROW_OVERHEAD for _, raw in order]
     whole, shards = sum(sizes), byte_sharding.SHARDS
     span, at = {}, 0
