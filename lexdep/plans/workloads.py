@@ -54,7 +54,8 @@ SWEEPS = {
     "random_ship": [Setting("ship_cal", 300_000, 90_000, 8, seed=i) for i in (1, 2, 3)],
     "random_star": [Setting("star", 300_000, 90_000, 8, seed=i) for i in (1, 2, 3)],
     "locality": [Setting(p, d, 5_000, 5, rows_per_bucket=5_000, tail=True) for p in ("ship_cal", "star") for d in (100_000, 300_000, 500_000)],
-    "indexes": [Setting("star", 300_000, 90_000, 9, i) for i in ("cover", "every", "budget", "none")],
+    # six attributes: an index for every left side is 13 of them here, hundreds at eight
+    "indexes": [Setting("star", 300_000, 90_000, 6, i) for i in ("cover", "every", "budget", "none")],
     "ablations": [Setting("ship_cal", 300_000, 90_000, 8, **o) for o in ({}, {"share": False}, {"instance_prune": False}, {"closure": "paper"}, {"local": False})],
 }
 
