@@ -1,5 +1,6 @@
 """The queries on lists follow the given orders."""
 
+from lexdep.operators import prune
 from lexdep.plans import queries
 
 
@@ -16,3 +17,9 @@ def test_enrichment_follows_the_orders(spark, sf_dir, tmp_path):
     found = od_ids("enrich_od", spark, sf_dir)
     assert len(found) > 4 and "o_totalprice,o_orderdate,order_month->order_year,order_quarter" in found
     assert od_ids("enrich_od", spark, one_order(spark, sf_dir, tmp_path)) == {queries._ORIGIN.od_id}  # nothing breaks
+
+
+def test_pruning_follows_the_orders(spark, sf_dir, tmp_path):
+    found = od_ids("keep_minimal", spark, sf_dir)
+    one = od_ids("keep_minimal", spark, one_order(spark, sf_dir, tmp_path))
+    assert one == {od.od_id for od in prune.keep_minimal(queries._PRUNED)} != found
