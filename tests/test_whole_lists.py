@@ -23,3 +23,9 @@ def test_pruning_follows_the_orders(spark, sf_dir, tmp_path):
     found = od_ids("keep_minimal", spark, sf_dir)
     one = od_ids("keep_minimal", spark, one_order(spark, sf_dir, tmp_path))
     assert one == {od.od_id for od in prune.keep_minimal(queries._PRUNED)} != found
+
+
+def test_lists_of_every_order(spark, sf_dir):
+    found = queries.QUERIES["fn_lists"](spark, sf_dir)
+    assert found.count() == spark.read.parquet(f"{sf_dir}/orders.parquet").count()
+    assert {(r["agreeing"], r["prefix"], r["inside"]) for r in found.collect()} >= {(0, False, False), (0, False, True), (1, False, False), (2, True, True)}
