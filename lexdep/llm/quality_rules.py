@@ -176,7 +176,7 @@ def fit(docs: DataFrame, labels: DataFrame, bits: int = BUCKET_BITS) -> QualityM
     rows = docs.select(F.col("doc_id"), F.col("text"))
     good = labelled.where("fold = 0 and quality = 1")
     own = rows.where(F.col("doc_id").isNotNull() & (fold(F.col("doc_id")) == 0))
-    raw, target = bucket_counts(rows, bits), bucket_counts(own.join(good, own["doc_id"] == good["_labelled"], "left_semi"), bits)
+    raw, target = bucket_counts(rows, bits), bucket_counts(own.join(good.hint("merge"), own["doc_id"] == good["_labelled"], "left_semi"), bits)
     share = (raw + 0.5) / (raw.sum() + 0.5 * len(raw))
     log_ratio = np.log((target + SMOOTHING * share) / (target.sum() + SMOOTHING) / share) if target.sum() else np.zeros(len(raw))
     shared = docs.sparkSession.sparkContext.broadcast(log_ratio)
